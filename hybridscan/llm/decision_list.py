@@ -183,7 +183,6 @@ def verdicts(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def accepted(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of docs that are kept, with their columns."""
-    taught = docs.join(labels.select(F.col("doc_id").alias("__id")).distinct(), docs["doc_id"] == F.col("__id"), "left_semi").select("doc_id", "text")
-    rules = learn(materialise(statistics(taught).select(F.col("row.doc_id").alias("doc_id"), *MEASURES)), labels)
-    judged = statistics(docs)
+    judged = materialise(statistics(docs))  # with the rows themselves: measured once, and no text is shuffled
+    rules = learn(judged.select(F.col("row.doc_id").alias("doc_id"), *MEASURES), labels)
     return judged.filter(~base_failed() & rules.kept()).select("row.*")
