@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import heapq
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,11 +35,11 @@ class Pieces:
         self.scores = [p.get_score(k) for k in range(p.get_piece_size())]
         self.bytes = {int(p.id_to_piece(k)[3:5], 16): k for k in range(p.get_piece_size()) if p.is_byte(k)}
         self.of_byte = {k: b for b, k in self.bytes.items()}
-        self.longest = max(map(len, self.ids))
+        self.starts = {piece[:k] for piece in self.ids for k in range(1, len(piece) + 1)}
         self.penalty = min(self.scores) - 10.0
         if any(MARK in piece.lstrip(MARK) for piece in self.ids):
             raise ValueError("a piece has the space mark after another character")
-        self.memory: dict[str, list[tuple[float, tuple[int, ...]]]] = {}
+        self.memory: dict[str, tuple[float, float, bytes, bool]] = {}
 
     def normal(self, text: str) -> str:
         """Spaces as marks behind one leading mark; the empty text is empty."""
@@ -47,14 +48,20 @@ class Pieces:
     def edges(self, unit: str) -> list[list[tuple[int, float, tuple[int, ...]]]]:
         """For each end position: (start, score, ids).  A character without a piece of its own becomes its bytes, at a penalty."""
         at: list[list] = [[] for _ in range(len(unit) + 1)]
-        ids, scores = self.ids, self.scores
-        for start in range(len(unit)):
-            for end in range(start + 1, min(len(unit), start + self.longest) + 1):
-                k = ids.get(unit[start:end])
+        ids, scores, starts, n = self.ids, self.scores, self.starts, len(unit)
+        for start in range(n):
+            end = start + 1
+            part = unit[start:end]
+            if part not in ids:
+                at[end].append((start, self.penalty, tuple(self.bytes[b] for b in part.encode("utf-8", "replace"))))
+            while part in starts:
+                k = ids.get(part)
                 if k is not None:
                     at[end].append((start, scores[k], (k,)))
-                elif end == start + 1:
-                    at[end].append((start, self.penalty, tuple(self.bytes[b] for b in unit[start:end].encode("utf-8", "replace"))))
+                if end == n:
+                    break
+                end += 1
+                part = unit[start:end]
         return at
 
     def search(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
@@ -73,16 +80,22 @@ class Pieces:
                 heapq.heappush(heap, (-(score + s + best[start]), k + ids, score + s, start))
         return found
 
-    def unit(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
+    def unit(self, unit: str) -> tuple[float, float, bytes, bool]:
+        """Best score, what the second choice costs more, the best one's ids packed, and whether they decode to the unit."""
         known = self.memory.get(unit)
         if known is None:
-            if len(unit) > 2000:  # a huge run without spaces: its best ones, not remembered
-                return self.search(unit, n)
-            if len(self.memory) >= REMEMBERED:
-                self.memory.clear()
-            known = self.memory[unit] = self.search(unit, n)
+            found = self.search(unit, 2)
+            same = b"".join(map(self.bytes_of, found[0][1])) == unit.encode("utf-8", "replace")
+            known = (found[0][0], found[0][0] - found[1][0] if len(found) > 1 else np.inf, array("I", found[0][1]).tobytes(), same)
+            if len(unit) <= 64:
+                if len(self.memory) >= REMEMBERED:
+                    self.memory.clear()
+                self.memory[unit] = known
         return known
 
+    def bytes_of(self, k: int) -> bytes:
+        return bytes([self.of_byte[k]]) if k in self.of_byte else self.processor.id_to_piece(k).encode()
+
     def units(self, text: str) -> list[str]:
         """Runs of marks with what follows up to the next mark."""
         units, held = [], ""
@@ -93,27 +106,31 @@ class Pieces:
                 held = ""
         return [*units, held] if held else units
 
-    def segment(self, text: str, n: int = BEST) -> list[tuple[float, list[int]]]:
-        """The text's n best segmentations; the empty text has one, empty, of score 0."""
-        choices = [self.unit(u, n) for u in self.units(text)]
-        total = sum(c[0][0] for c in choices)
-        # A segmentation is a set of units with their second, third ... choice; costs are against the best one.
-        # Only the n - 1 units with the cheapest second choices can take part in the n best.
-        cheap = heapq.nsmallest(n - 1, ((c[0][0] - c[1][0], k) for k, c in enumerate(choices) if len(c) > 1))
+    def segment(self, text: str, n: int = BEST) -> tuple[list[tuple[float, bytes]], bool]:
+        """The text's n best segmentations with their packed ids, and whether the best decodes to the text.
+
+        The empty text has one, empty, of score 0.  Only the n - 1 units with the cheapest second
+        choices can differ from the best one, so only they are searched for more than two.
+        """
+        units = self.units(text)
+        first = [self.memory.get(u) or self.unit(u) for u in units]
+        total, packed = sum(f[0] for f in first), [f[2] for f in first]
+        cheap = heapq.nsmallest(n - 1, range(len(first)), key=[f[1] for f in first].__getitem__)
+        more = {k: self.search(units[k], n) for k in cheap if first[k][1] < np.inf}
         open_ = [(0.0, ())]
-        for _, k in cheap:
-            best = choices[k][0][0]
-            open_ = heapq.nsmallest(n, [(cost + best - score, (*taken, (k, r)) if r else taken) for cost, taken in open_ for r, (score, _) in enumerate(choices[k])])
+        for k, found in more.items():
+            open_ = heapq.nsmallest(n, [(cost + found[0][0] - score, (*taken, (k, r)) if r else taken) for cost, taken in open_ for r, (score, _) in enumerate(found)])
         out = []
-        for cost, taken in open_[:n]:
-            other = dict(taken)
-            out.append((total - cost, [i for k, c in enumerate(choices) for i in c[other.get(k, 0)][1]]))
-        return out
+        for cost, taken in open_:
+            parts = packed.copy() if taken else packed
+            for k, r in taken:
+                parts[k] = array("I", more[k][r][1]).tobytes()
+            out.append((total - cost, b"".join(parts)))
+        return out, all(f[3] for f in first)
 
     def decode(self, ids: list[int]) -> str:
         """The text of a segmentation: bytes together as UTF-8, marks as spaces, the leading one dropped."""
-        raw = b"".join(bytes([self.of_byte[k]]) if k in self.of_byte else self.processor.id_to_piece(k).encode() for k in ids)
-        return raw.decode("utf-8", "replace").replace(MARK, " ")[1:]
+        return b"".join(map(self.bytes_of, ids)).decode("utf-8", "replace").replace(MARK, " ")[1:]
 
 
 _PIECES: dict[str, Pieces] = {}
@@ -146,10 +163,9 @@ def segmentations(docs: DataFrame, n: int = BEST, path: str | None = None, with_
                 rows = []
                 for doc, text in zip(part.column(0).to_pylist(), part.column(1)):
                     text = text.as_py()
-                    found = [] if text is None else vocabulary.segment(text, n)
-                    same = all(vocabulary.decode(ids) == text.replace(MARK, " ") for _, ids in found[:1])
-                    crc = [zlib.crc32(np.array(ids, "<u4").tobytes()) for _, ids in found]
-                    rows.append((doc, len(found[0][1]) if found else 0, [s for s, _ in found], crc, same, [ids for _, ids in found])[: len(names)])
+                    found, same = ([], True) if text is None else vocabulary.segment(text, n)
+                    row = (doc, len(found[0][1]) // 4 if found else 0, [s for s, _ in found], [zlib.crc32(ids) for _, ids in found], same)
+                    rows.append((*row, [np.frombuffer(ids, "<u4") for _, ids in found]) if with_ids else row)
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, fields)
