@@ -105,7 +105,7 @@ class Layout:
         return F.coalesce(good, F.lit(False))
 
 
-_LINE_SQL = """SELECT row_number() OVER (ORDER BY {key}) - 1 AS obj_id, l_orderkey, date_diff('day', TIMESTAMP '1995-01-01', l_shipdate)::DOUBLE AS ship,
+LINE_SQL = """SELECT row_number() OVER (ORDER BY {key}) - 1 AS obj_id, l_orderkey, date_diff('day', TIMESTAMP '1995-01-01', l_shipdate)::DOUBLE AS ship,
   l_extendedprice * (1 - l_discount) AS x_lo, l_extendedprice * (1 + l_tax) AS x_hi, date_diff('day', TIMESTAMP '1995-01-01', l_shipdate)::DOUBLE AS y_lo,
   date_diff('day', TIMESTAMP '1995-01-01', l_shipdate)::DOUBLE + l_linenumber AS y_hi, l_quantity - 0.5::DOUBLE AS z_lo, l_quantity + 0.5::DOUBLE AS z_hi FROM lineitem""".format(key=", ".join(LINE_KEY))
 _T = "((epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01')) / 1e6::DOUBLE)"
@@ -113,14 +113,14 @@ _T = "((epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01')) / 1e6::DOUBLE)"
 LAYOUTS = {
     x.name: x
     for x in (
-        Layout("line3d", ("x", "y", "z"), ((800, 113400), (0, 2506), (0.5, 50.5)), 16, _line3d, f"SELECT obj_id, x_lo, x_hi, y_lo, y_hi, z_lo, z_hi FROM ({_LINE_SQL})"),
+        Layout("line3d", ("x", "y", "z"), ((800, 113400), (0, 2506), (0.5, 50.5)), 16, _line3d, f"SELECT obj_id, x_lo, x_hi, y_lo, y_hi, z_lo, z_hi FROM ({LINE_SQL})"),
         Layout("order2d", ("x", "y"), ((0, 2404), (1000, 500000)), 16, _order2d, "SELECT o_orderkey AS obj_id, date_diff('day', TIMESTAMP '1995-01-01', o_orderdate)::DOUBLE AS x_lo, date_diff('day', TIMESTAMP '1995-01-01', o_orderdate)::DOUBLE AS x_hi, o_totalprice AS y_lo, o_totalprice AS y_hi FROM orders"),
-        Layout("orderspan1d", ("x",), ((0, 2506),), 16, _orderspan1d, f"SELECT obj_id, least(o, ship) AS x_lo, greatest(o, ship) AS x_hi FROM ({_LINE_SQL}) JOIN (SELECT o_orderkey, date_diff('day', TIMESTAMP '1995-01-01', o_orderdate)::DOUBLE AS o FROM orders) ON l_orderkey = o_orderkey"),
+        Layout("orderspan1d", ("x",), ((0, 2506),), 16, _orderspan1d, f"SELECT obj_id, least(o, ship) AS x_lo, greatest(o, ship) AS x_hi FROM ({LINE_SQL}) JOIN (SELECT o_orderkey, date_diff('day', TIMESTAMP '1995-01-01', o_orderdate)::DOUBLE AS o FROM orders) ON l_orderkey = o_orderkey"),
         Layout("event2d", ("x", "y"), ((0, 2592000), (0, 149)), 16, _event2d, f"SELECT event_id AS obj_id, {_T} AS x_lo, {_T} + value * 60.0::DOUBLE AS x_hi, user_id::DOUBLE AS y_lo, user_id::DOUBLE AS y_hi FROM events"),
         Layout("eventval2d", ("x", "y"), ((0, 500), (0, 149)), 16, _eventval2d, "SELECT event_id AS obj_id, value AS x_lo, value AS x_hi, user_id::DOUBLE AS y_lo, user_id::DOUBLE AS y_hi FROM events"),
         Layout("doc1d", ("x",), ((0, 2000000),), 8, _doc1d, "SELECT doc_id AS obj_id, (sum(n_chars) OVER (ORDER BY doc_id) - n_chars)::DOUBLE AS x_lo, (sum(n_chars) OVER (ORDER BY doc_id))::DOUBLE AS x_hi FROM documents"),
         Layout("cust2d", ("x", "y"), ((-1000, 10000), (0, 24)), 8, _cust2d, "SELECT c_custkey AS obj_id, c_acctbal AS x_lo, c_acctbal AS x_hi, c_nationkey::DOUBLE AS y_lo, c_nationkey::DOUBLE AS y_hi FROM customer"),
         Layout("vec3d", ("x", "y", "z"), ((-0.45, 0.45),) * 3, 8, _vec3d, "SELECT vec_id AS obj_id, " + ", ".join(f"embedding[{k + 1}]::DOUBLE AS {d}_{e}" for k, d in enumerate("xyz") for e in ("lo", "hi")) + " FROM embeddings"),
-        Layout("ordervox3d", ("x", "y", "z"), ((800, 113400), (0, 2506), (0.5, 50.5)), 16, _ordervox3d, f"SELECT l_orderkey AS obj_id, {', '.join(f'min({d}_lo) AS {d}_lo, max({d}_hi) AS {d}_hi' for d in 'xyz')} FROM ({_LINE_SQL}) GROUP BY l_orderkey"),
+        Layout("ordervox3d", ("x", "y", "z"), ((800, 113400), (0, 2506), (0.5, 50.5)), 16, _ordervox3d, f"SELECT l_orderkey AS obj_id, {', '.join(f'min({d}_lo) AS {d}_lo, max({d}_hi) AS {d}_hi' for d in 'xyz')} FROM ({LINE_SQL}) GROUP BY l_orderkey"),
     )
 }
