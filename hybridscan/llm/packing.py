@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 CAPACITY = 1024
 WINDOWS = 64
-SLACK = 12
+SLACK = 32
 FILLERS = 3
 END = b"\x00\x00\x00\x00"
 FIELDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -88,11 +88,12 @@ def deal(sizes: list[int], ways: int) -> tuple[int, list[int]]:
         over = len(sums) + len(more) - ways
         if over <= 0:
             pairs = list(zip(sums + more, sets + others))
-        else:  # the smallest of one meet the largest of the other
+        else:  # with the empty parts counted, the smallest of one meet the largest of the other
             free = len(sums) - over
             pairs = list(zip(sums[:free], sets[:free]))
-            pairs += zip(map(int.__add__, sums[free:], more[:over][::-1]), zip(sets[free:], others[:over][::-1]))
-            pairs += zip(more[over:], others[over:])
+            alone = len(more) - over
+            pairs += zip(map(int.__add__, sums[free:], more[alone:][::-1]), zip(sets[free:], others[alone:][::-1]))
+            pairs += zip(more[:alone], others[:alone])
         pairs.sort(key=lambda p: -p[0])
         sums, sets = zip(*pairs)
         low = sums[-1] if len(sums) == ways else 0
