@@ -52,7 +52,7 @@ class BoxIndex:
                 raise ValueError("too many nodes for the driver")
             flat = [F.col(f"box.{d}_{e}").alias(f"{d}_{e}") for d in self.dims for e in ("lo", "hi")]
             rows = self.nodes.select("page_lev", "pos", "page_id", "lvl", "first_leaf", "last_leaf", "n_obj", "n_dir", "n_leaf", *flat, *[F.col("extent")[k].alias(f"extent_{d}") for k, d in enumerate(self.dims)]).orderBy("page_lev", "pos").collect()
-            names = rows[0].__fields__ if rows else []
+            names = ["page_lev", "pos", "page_id", "lvl", "first_leaf", "last_leaf", "n_obj", "n_dir", "n_leaf", *[f"{d}_{e}" for d in self.dims for e in ("lo", "hi")], *[f"extent_{d}" for d in self.dims]]
             self._held = {n: np.array([r[n] for r in rows]) for n in names}
         return self._held
 
