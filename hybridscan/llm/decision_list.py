@@ -20,6 +20,7 @@ from .common import SPACE, WORD, fold, materialise
 SHARES = (0.02, 0.1, 0.3, 0.5, 0.7, 0.9, 0.98)
 BINS = len(SHARES) + 2
 PRECISE = 0.9
+NEARLY = 0.95
 LEAST = 5
 LONGEST = 4
 RULES = 24
@@ -125,19 +126,22 @@ def cover(cells: list[tuple[list[int], list[int]]], thresholds: dict[str, list[f
         rule, inside = [], cells
         while len(rule) < LONGEST and total(inside, 1):
             bad, good = total(inside, 0), total(inside, 1)
-            best, gain, rows = None, 1e-9, inside
+            gains = {}
             for test in tests:
                 p = n = 0
                 for bins, counts in inside:
                     if holds(bins, test):
                         p, n = p + counts[0], n + counts[1]
-                if p and (g := p * (log2(p / (p + n)) - log2(bad / (bad + good)))) > gain:
-                    best, gain = test, g
-            if best is None:
+                if p:
+                    gains[test] = p * (log2(p / (p + n)) - log2(bad / (bad + good)))
+            best = max(gains, key=gains.get, default=None)
+            if best is None or gains[best] <= 1e-9:
                 break
+            # Of thresholds nearly as good, the one that leaves most texts alone.
+            alike = [t for t in gains if t[:2] == best[:2] and gains[t] >= NEARLY * gains[best]]
+            best = max(alike, key=lambda t: t[2] if t[1] else -t[2])
             rule.append(best)
             inside = [c for c in inside if holds(c[0], best)]
-            rows = inside
         if not rule:
             break
 
@@ -165,9 +169,10 @@ def learn(measured: DataFrame, labels: DataFrame, doc_id: str = "doc_id") -> Dec
     marks = labels.filter("quality is not null").groupBy(F.col("doc_id").alias(doc_id)).agg((F.avg("quality") >= 0.5).alias("good"))
     taught = measured.filter(~base_failed()).join(marks, doc_id).select(doc_id, "good", *[c.alias(n) for n, c in ratios().items()])
     names = list(ratios())
-    # Quantiles of the positive values, and zero: most statistics are zero for most texts.
+    # Quantiles of the positive values, and halfway from zero to the least of them: most statistics are zero for most texts.
     found = taught.agg(*[F.percentile_approx(F.when(F.col(n) > 0, F.col(n)), list(SHARES), 10_000).alias(n) for n in names]).first()
-    thresholds = {n: [0.0, *sorted({float(v) for v in found[n] or [] if v > 0})] for n in names}
+    positive = {n: sorted({float(v) for v in found[n] or [] if v > 0}) for n in names}
+    thresholds = {n: [v[0] / 2 if v else 0.0, *v] for n, v in positive.items()}
     binned = taught.select("good", (F.coalesce(fold(F.col(doc_id), 3) == 0, F.lit(False))).alias("aside"), *[sum([F.when(F.col(n) > t, 1).otherwise(0) for t in thresholds[n]], F.lit(0)).alias(n) for n in names])
     count = lambda good, aside: F.count_if((F.col("good") == good) & (F.col("aside") == aside))
     sums = binned.groupBy(*names).agg(count(False, False).alias("a"), count(True, False).alias("b"), count(False, True).alias("c"), count(True, True).alias("d")).collect()

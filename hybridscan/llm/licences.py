@@ -141,7 +141,10 @@ def train(background: list[str], steps: int = 250) -> Classifier:
 def learn(docs: DataFrame, sample: int = SAMPLE) -> Classifier:
     """The unknown class's examples: the first paragraph without a licence word of ``sample`` documents, by least hash of the id."""
     lines = docs.filter(F.col("text").isNotNull()).select(F.xxhash64("doc_id").alias("h"), F.try_element_at(F.filter(F.split("text", "\n"), lambda x: (F.length(x) > 40) & ~x.rlike(ANCHOR)), F.lit(1)).alias("line"))
-    rows = lines.filter("line is not null").select("h", F.substring("line", 1, 400).alias("line")).orderBy("h", "line").limit(sample).collect()
+    # Hashes are uniform: a threshold takes about twice the sample, so that tasks don't each send a whole one.
+    n = docs.count()
+    near = lines.filter((F.col("h").cast("double") / F.lit(2.0**64) + 0.5) <= min(1.0, (2.0 * sample + 64) / max(1, n)))
+    rows = near.filter("line is not null").select("h", F.substring("line", 1, 400).alias("line")).orderBy("h", "line").limit(sample).collect()
     return train([r["line"] for r in rows])
 
 
