@@ -101,8 +101,8 @@ def learn(docs: DataFrame) -> Model | None:
         return None
     each = min(PER_LANGUAGE, max(8, SAMPLE // len(languages)))
     limits = {r["lang"]: r["n"] for r in counts}
-    # Hashes are uniform over 64 bits: the threshold takes about ``each`` rows; a factor two and a top-k make sure.
-    span = F.create_map(*[F.lit(v) for lang, n in limits.items() for v in (lang, float(min(1.0, 2.0 * each / n + 16 / n)))])
+    # Hashes are uniform over 64 bits: a threshold takes about a quarter more than ``each`` rows of a language.
+    span = F.create_map(*[F.lit(v) for lang, n in limits.items() for v in (lang, float(min(1.0, 1.25 * each / n + 64 / n)))])
     near = rows.filter((F.col("h").cast("double") / F.lit(2.0**64) + 0.5) <= span[F.col("lang")])
 
     def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
