@@ -35,67 +35,114 @@ class Pieces:
         self.scores = [p.get_score(k) for k in range(p.get_piece_size())]
         self.bytes = {int(p.id_to_piece(k)[3:5], 16): k for k in range(p.get_piece_size()) if p.is_byte(k)}
         self.of_byte = {k: b for b, k in self.bytes.items()}
-        self.starts = {piece[:k] for piece in self.ids for k in range(1, len(piece) + 1)}
         self.penalty = min(self.scores) - 10.0
+        self.spelt = [bytes([self.of_byte[k]]) if k in self.of_byte else p.id_to_piece(k).encode() for k in range(p.get_piece_size())]
+        self.root: dict = {}  # pieces by their characters; at "" a piece's (score, ids)
+        for piece, k in self.ids.items():
+            self._plant(piece, self.scores[k], (k,))
+        self.known = {piece for piece in self.ids if len(piece) == 1}
         if any(MARK in piece.lstrip(MARK) for piece in self.ids):
             raise ValueError("a piece has the space mark after another character")
         self.memory: dict[str, tuple[float, float, bytes, bool]] = {}
+        self.older: dict[str, tuple[float, float, bytes, bool]] = {}
+
+    def _plant(self, piece: str, score: float, ids: tuple[int, ...]) -> None:
+        node = self.root
+        for c in piece:
+            node = node.setdefault(c, {})
+        node[""] = (score, ids)
+
+    def _know(self, unit: str) -> None:
+        """A character without a piece of its own becomes its bytes, at a penalty."""
+        if not self.known.issuperset(unit):
+            for c in set(unit) - self.known:
+                self._plant(c, self.penalty, tuple(self.bytes[b] for b in c.encode("utf-8", "replace")))
+                self.known.add(c)
 
     def normal(self, text: str) -> str:
         """Spaces as marks behind one leading mark; the empty text is empty."""
         return MARK + text.replace(" ", MARK) if text else ""
 
     def edges(self, unit: str) -> list[list[tuple[int, float, tuple[int, ...]]]]:
-        """For each end position: (start, score, ids).  A character without a piece of its own becomes its bytes, at a penalty."""
+        """For each end position: (start, score, ids)."""
+        self._know(unit)
         at: list[list] = [[] for _ in range(len(unit) + 1)]
-        ids, scores, starts, n = self.ids, self.scores, self.starts, len(unit)
-        for start in range(n):
-            end = start + 1
-            part = unit[start:end]
-            if part not in ids:
-                at[end].append((start, self.penalty, tuple(self.bytes[b] for b in part.encode("utf-8", "replace"))))
-            while part in starts:
-                k = ids.get(part)
-                if k is not None:
-                    at[end].append((start, scores[k], (k,)))
-                if end == n:
+        for start in range(len(unit)):
+            node = self.root
+            for end in range(start, len(unit)):
+                node = node.get(unit[end])
+                if node is None:
                     break
-                end += 1
-                part = unit[start:end]
+                if "" in node:
+                    at[end + 1].append((start, *node[""]))
         return at
 
-    def search(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
-        """The n best segmentations of one unit with their scores, best first; ties by ids."""
-        edges = self.edges(unit)
-        best = [0.0] * (len(unit) + 1)
-        for end in range(1, len(unit) + 1):
-            best[end] = max(best[start] + score for start, score, _ in edges[end])
-        found, heap = [], [(-best[-1], (), 0.0, len(unit))]
+    def forward(self, unit: str) -> tuple[list[float], list[float], list[tuple]]:
+        """Viterbi: to each position the best score, the best one by another last piece, and the best one's last (start, piece)."""
+        self._know(unit)
+        n, root, none = len(unit), self.root, -np.inf
+        best, other, back = [0.0, *[none] * n], [none] * (n + 1), [()] * (n + 1)
+        for start in range(n):
+            here, node = best[start], root
+            for end in range(start + 1, n + 1):
+                node = node.get(unit[end - 1])
+                if node is None:
+                    break
+                if "" in node:
+                    piece = node[""]
+                    score = here + piece[0]
+                    if score > best[end]:
+                        other[end], best[end], back[end] = best[end], score, (start, piece)
+                    elif score > other[end]:
+                        other[end] = score
+        return best, other, back
+
+    def search(self, unit: str, n: int, best: list[float] | None = None) -> list[tuple[float, tuple[int, ...]]]:
+        """The n best segmentations of one unit with their scores, best first.
+
+        Of equals the search goes on with the one nearest to the start, then the one met first, so
+        that it takes no more steps than n paths have.  Partial paths are chains, not copies.
+        """
+        edges, best = self.edges(unit), best or self.forward(unit)[0]
+        found, met, heap = [], 0, [(-best[-1], len(unit), 0, 0.0, None)]
         while heap and len(found) < n:
-            estimate, ids, score, at = heapq.heappop(heap)
+            _, at, _, score, chain = heapq.heappop(heap)
             if at == 0:
-                found.append((score, ids))
+                ids = []
+                while chain:
+                    ids += chain[0]
+                    chain = chain[1]
+                found.append((score, tuple(ids)))
                 continue
             for start, s, k in edges[at]:
-                heapq.heappush(heap, (-(score + s + best[start]), k + ids, score + s, start))
+                met += 1
+                heapq.heappush(heap, (-(score + s + best[start]), start, met, score + s, (k, chain)))
         return found
 
-    def unit(self, unit: str) -> tuple[float, float, bytes, bool]:
-        """Best score, what the second choice costs more, the best one's ids packed, and whether they decode to the unit."""
-        known = self.memory.get(unit)
+    def word(self, word: str) -> tuple[float, float, bytes, bool]:
+        """Of a unit without its first mark: best score, what the second choice costs more, the best one's ids packed, and whether they decode to the unit.
+
+        The first step off the best path decides the second choice: its score is exact, as the
+        forward scores are.  Only where it is as good as the best is the best left to the search.
+        """
+        known = self.older.get(word)
         if known is None:
-            found = self.search(unit, 2)
-            same = b"".join(map(self.bytes_of, found[0][1])) == unit.encode("utf-8", "replace")
-            known = (found[0][0], found[0][0] - found[1][0] if len(found) > 1 else np.inf, array("I", found[0][1]).tobytes(), same)
-            if len(unit) <= 64:
-                if len(self.memory) >= REMEMBERED:
-                    self.memory.clear()
-                self.memory[unit] = known
+            unit = MARK + word
+            best, other, back = self.forward(unit)
+            at, gap, chain = len(unit), np.inf, []
+            while at:
+                gap = min(gap, best[at] - other[at])
+                at, piece = back[at]
+                chain.append(piece[1])
+            ids = [k for part in reversed(chain) for k in part] if gap > 0 else self.search(unit, 1, best)[0][1]
+            same = b"".join([self.spelt[k] for k in ids]) == unit.encode("utf-8", "replace")
+            known = (best[-1], gap, array("I", ids).tobytes(), same)
+        if len(word) < 64:
+            if len(self.memory) >= REMEMBERED:
+                self.older, self.memory = self.memory, {}
+            self.memory[word] = known
         return known
 
-    def bytes_of(self, k: int) -> bytes:
-        return bytes([self.of_byte[k]]) if k in self.of_byte else self.processor.id_to_piece(k).encode()
-
     def units(self, text: str) -> list[str]:
         """Runs of marks with what follows up to the next mark."""
         units, held = [], ""
@@ -106,31 +153,41 @@ class Pieces:
                 held = ""
         return [*units, held] if held else units
 
+    def words(self, text: str) -> list[str]:
+        """The units without their first marks: of plain text its words."""
+        plain = text and MARK not in text and "  " not in text and text[0] != " " != text[-1]
+        return text.split(" ") if plain else [u[1:] for u in self.units(text)]
+
     def segment(self, text: str, n: int = BEST) -> tuple[list[tuple[float, bytes]], bool]:
         """The text's n best segmentations with their packed ids, and whether the best decodes to the text.
 
         The empty text has one, empty, of score 0.  Only the n - 1 units with the cheapest second
-        choices can differ from the best one, so only they are searched for more than two.
+        choices can differ from the best one, so only they are searched for more than one.
         """
-        units = self.units(text)
-        first = [self.memory.get(u) or self.unit(u) for u in units]
-        total, packed = sum(f[0] for f in first), [f[2] for f in first]
-        cheap = heapq.nsmallest(n - 1, range(len(first)), key=[f[1] for f in first].__getitem__)
-        more = {k: self.search(units[k], n) for k in cheap if first[k][1] < np.inf}
+        words = self.words(text)
+        if not words:
+            return [(0.0, b"")], True
+        first = list(map(self.memory.get, words))
+        if None in first:
+            first = [f or self.memory.get(w) or self.word(w) for f, w in zip(first, words)]
+        scores, gaps, packed, same = zip(*first)
+        total = sum(scores)
+        cheap = heapq.nsmallest(n - 1, range(len(gaps)), key=gaps.__getitem__)
+        more = {k: self.search(MARK + words[k], n) for k in cheap if gaps[k] < np.inf}
         open_ = [(0.0, ())]
         for k, found in more.items():
             open_ = heapq.nsmallest(n, [(cost + found[0][0] - score, (*taken, (k, r)) if r else taken) for cost, taken in open_ for r, (score, _) in enumerate(found)])
         out = []
         for cost, taken in open_:
-            parts = packed.copy() if taken else packed
+            parts = list(packed) if taken else packed
             for k, r in taken:
                 parts[k] = array("I", more[k][r][1]).tobytes()
             out.append((total - cost, b"".join(parts)))
-        return out, all(f[3] for f in first)
+        return out, all(same)
 
     def decode(self, ids: list[int]) -> str:
         """The text of a segmentation: bytes together as UTF-8, marks as spaces, the leading one dropped."""
-        return b"".join(map(self.bytes_of, ids)).decode("utf-8", "replace").replace(MARK, " ")[1:]
+        return b"".join([self.spelt[k] for k in ids]).decode("utf-8", "replace").replace(MARK, " ")[1:]
 
 
 _PIECES: dict[str, Pieces] = {}
@@ -150,7 +207,7 @@ def segmentations(docs: DataFrame, n: int = BEST, path: str | None = None, with_
     """(doc_id, n_pieces, scores, ids_crc32, round_trip[, ids]) for every row: its n best segmentations, best first.
 
     ids_crc32 is over little-endian 32-bit ids.  Null text has none (empty arrays, round_trip
-    true); empty text has one, empty; ties go by the order of ids within a unit and by position.
+    true); empty text has one, empty; ties go as in ``Pieces.search`` within a unit, and by position.
     """
     fields = "doc_id long, n_pieces int, scores array<double>, ids_crc32 array<long>, round_trip boolean" + (", ids array<array<int>>" if with_ids else "")
     names = [x.split()[0] for x in fields.split(", ")]

@@ -249,6 +249,11 @@ def test_nbest_against_enumeration(spark):
     for unit in ("▁hello", "▁the", "▁中a", "▁▁ab", "x"):
         got, want = vocabulary.search(unit, 6), everything(unit)[:6]
         assert [round(s, 3) for s, _ in got] == [round(s, 3) for s, _ in want] and len({ids for _, ids in got}) == len(got)
+        score, gap, ids, same = vocabulary.word(unit[1:]) if unit[0] == nbest.MARK else (want[0][0], want[0][0] - want[1][0] if len(want) > 1 else np.inf, b"", True)
+        ranked = everything(unit)
+        assert same and score == ranked[0][0] and gap == (ranked[0][0] - ranked[1][0] if len(ranked) > 1 else np.inf)
+    tied, same = vocabulary.segment("x" * 3000, 4)  # many segmentations of one score: no blow-up, all different
+    assert same and len({s for s, _ in tied}) == 1 and len({ids for _, ids in tied}) == 4
     text = "the cat sat"
     whole = sorted((a[0] + b[0] + c[0] for a in everything("▁the") for b in everything("▁cat") for c in everything("▁sat")), reverse=True)[:4]
     found, same = vocabulary.segment(text, 4)
