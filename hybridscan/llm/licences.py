@@ -22,6 +22,7 @@ from pyspark.sql import functions as F
 UNKNOWN = "unknown"
 BUCKETS = 1 << 14
 SAMPLE = 2000
+REMEMBERED = 200_000
 CONFIDENT = 0.5
 COVERED = 0.6
 TOKEN = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*")
@@ -61,10 +62,32 @@ def tokens(paragraph: str) -> list[str]:
     return TOKEN.findall(paragraph.lower())
 
 
-def grams(words: list[str]) -> list[int]:
-    """Buckets of the words' 1-, 2- and 3-grams."""
-    digest = xxhash.xxh32_intdigest
-    return [digest(" ".join(words[k : k + n])) % BUCKETS for n in (1, 2, 3) for k in range(len(words) - n + 1)]
+class WordHashes(dict):
+    """Words' 32-bit hashes, remembered up to a bound."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) >= REMEMBERED:
+            self.clear()
+        self[word] = found = xxhash.xxh32_intdigest(word)
+        return found
+
+
+def grams(texts: list[list[str]], hashes: WordHashes) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of each text's 1-, 2- and 3-grams, every bucket once, the rest filled with BUCKETS; and their numbers."""
+    lengths = np.array([len(words) for words in texts], np.int64)
+    inside = np.arange(max(1, lengths.max(initial=1)))[None, :] < lengths[:, None]
+    one = np.zeros(inside.shape, np.uint64)
+    one[inside] = [hashes[w] for words in texts for w in words]
+    rows, held, gram = [], [], np.zeros_like(one)
+    for n in range(min(3, one.shape[1])):
+        # Wraps at 64 bits; the high half is mixed into the low before the remainder.
+        gram = (gram[:, : one.shape[1] - n] * np.uint64(0x9E3779B97F4A7C15) + one[:, n:] + np.uint64(n + 1)) if n else one + np.uint64(1)
+        mixed = (gram ^ (gram >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+        rows.append(((mixed ^ (mixed >> np.uint64(32))) % np.uint64(BUCKETS)).astype(np.int32))
+        held.append(inside[:, n:])
+    out = np.sort(np.where(np.hstack(held), np.hstack(rows), BUCKETS), axis=1)
+    out[:, 1:][out[:, 1:] == out[:, :-1]] = BUCKETS
+    return out, (out < BUCKETS).sum(axis=1)
 
 
 @dataclass
@@ -75,19 +98,27 @@ class Classifier:
     temperature: float = 1.0
 
     def __post_init__(self):
-        self.active = np.abs(self.weight).max(axis=1) > 1e-3
         self.shingles = [[set(zip(w, w[1:])) or {tuple(w)} for w in map(tokens, NOTICES.get(f, []))] for f in self.families]
-
-    def margins(self, words: list[str]) -> np.ndarray:
-        """A paragraph's score for each family: every n-gram once, divided by the root of their number."""
-        rows = np.unique(grams(words))
-        return self.weight[rows].sum(axis=0) / np.sqrt(max(1, len(rows))) + self.bias if len(rows) else self.bias
-
-    def judge(self, words: list[str]) -> tuple[int, float]:
-        z = self.margins(words) / self.temperature
-        p = np.exp(z - z.max())
-        p /= p.sum()
-        return int(p.argmax()), float(p.max())
+        self.padded = np.vstack((self.weight, np.zeros((1, len(self.families)), self.weight.dtype)))
+        self.hashes = WordHashes()
+
+    def __getstate__(self):
+        return {k: v for k, v in vars(self).items() if k not in ("padded", "hashes", "shingles")}
+
+    def __setstate__(self, state):
+        vars(self).update(state)
+        self.__post_init__()
+
+    def judge(self, texts: list[list[str]]) -> tuple[np.ndarray, np.ndarray]:
+        """Each text's likeliest family and its probability: every n-gram once, the sum divided by the root of their number."""
+        best, probability = np.empty(len(texts), np.int64), np.empty(len(texts))
+        for at in range(0, len(texts), 512):
+            rows, n = grams(texts[at : at + 512], self.hashes)
+            z = (self.padded[rows].sum(axis=1) / np.sqrt(np.maximum(1, n))[:, None] + self.bias) / self.temperature
+            p = np.exp(z - z.max(axis=1, keepdims=True))
+            p /= p.sum(axis=1, keepdims=True)
+            best[at : at + 512], probability[at : at + 512] = p.argmax(axis=1), p.max(axis=1)
+        return best, probability
 
     def covered(self, words: list[str], family: int) -> float:
         """The largest share of one of the family's notices, in word pairs, that the paragraph has."""
@@ -111,7 +142,8 @@ def train(background: list[str], steps: int = 250) -> Classifier:
                     kept = [*around[max(0, cut - 8) : cut], *kept, *around[cut : cut + 8]]
                 examples.append((kept, k, copy % 6 == 5))
     examples += [(w, len(families) - 1, i % 4 == 3) for i, w in enumerate(ordinary)]
-    rows = [np.unique(grams(w)) for w, _, _ in examples]
+    hashes = WordHashes()
+    rows = [found[found < BUCKETS] for w, _, _ in examples for found in grams([w], hashes)[0]]
     used = np.unique(np.concatenate(rows))
     x = np.zeros((len(rows), len(used)), np.float32)
     for i, r in enumerate(rows):
@@ -159,34 +191,39 @@ def notices(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
     strong = frozenset(w for notice in NOTICES.values() for n in notice for w in tokens(n))
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: dict[str, tuple[int, float]] = {}
         for batch in batches:
-            out = []
+            out, lines, windows, owners = [], [], [], []
+
+            def settle():
+                """A paragraph counts by its first window that is told from ordinary text."""
+                told, settled = {}, model.judge(windows)
+                for owner, part, family, probability in zip(owners, windows, *settled):
+                    if family != known and probability >= CONFIDENT and owner not in told:
+                        share = model.covered(part, family)
+                        told[owner] = (*lines[owner], model.families[family], float(probability), share, share >= COVERED)
+                out.extend(told.values())
+                for held in (lines, windows, owners):
+                    held.clear()
+
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 for at, line in enumerate((text.as_py() or "").split("\n")):
                     words = tokens(line)
                     # An n-gram outside the notices' words can only speak for ordinary text.
                     if len(strong.intersection(words)) < min(2, len(words)) or not words:
                         continue
-                    for family, probability, span in _windows(model, words, seen):
-                        if family != known and probability >= CONFIDENT:
-                            share = model.covered(span, family)
-                            out.append((doc, at, model.families[family], probability, share, share >= COVERED))
-                            break
+                    parts = _windows(words)
+                    windows += parts
+                    owners += [len(lines)] * len(parts)
+                    lines.append((doc, at))
+                    if len(windows) >= 4096:
+                        settle()
+            settle()
             yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out) if out else [[]] * 6, (pa.int64(), pa.int32(), pa.string(), pa.float64(), pa.float64(), pa.bool_()))], names=["doc_id", "paragraph", "family", "probability", "coverage", "confirmed"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(read, "doc_id long, paragraph int, family string, probability double, coverage double, confirmed boolean")
 
 
-def _windows(model: Classifier, words: list[str], seen: dict) -> Iterator[tuple[int, float, list[str]]]:
-    """Judges a paragraph; a long one by overlapping windows, so that a notice inside it isn't drowned."""
-    width = 40
-    for at in range(0, max(1, len(words) - width // 2), width // 2):
-        part = words[at : at + width]
-        key = " ".join(part)
-        if key not in seen:
-            if len(seen) > 50_000:
-                seen.clear()
-            seen[key] = model.judge(part)
-        yield (*seen[key], part)
+def _windows(words: list[str], width: int = 40) -> list[list[str]]:
+    """A paragraph; a long one as overlapping windows, so that a notice inside it isn't drowned."""
+    return [words[at : at + width] for at in range(0, max(1, len(words) - width // 2), width // 2)]

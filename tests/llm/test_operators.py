@@ -140,10 +140,18 @@ def test_licences(spark):
     model = licences.train(["the weather was fine and nothing happened that day", "a list of words about gardens and rivers"] * 20)
     for family, notices in licences.NOTICES.items():
         for notice in notices:
-            best, share = model.judge(licences.tokens(notice))
+            (best,), _ = model.judge([licences.tokens(notice)])
             assert model.families[best] == family, notice
     frame = docs(spark, [(1, "hello\nReleased under the MIT License.\nbye"), (2, "nothing here"), (3, None)])
     assert [(r.doc_id, r.paragraph, r.family, r.confirmed) for r in licences.notices(frame, model).collect()] == [(1, 1, "mit", True)]
+    # A text's verdict is its own, whatever it is judged together with; a notice inside a very long line is found.
+    several = [licences.tokens(n) for notices in licences.NOTICES.values() for n in notices] + [["rivers"] * 40, ["a"], []]
+    together, alone = model.judge(several), [model.judge([words]) for words in several]
+    assert together[0].tolist() == [f[0] for f, _ in alone] and np.allclose(together[1], [p[0] for _, p in alone], atol=1e-5)
+    buckets, n = licences.grams([["a", "b", "a", "b", "c"], ["a"]], licences.WordHashes())
+    assert n.tolist() == [3 + 3 + 3, 1]  # a b ab ba bc aba bab abc, less repeats
+    long = "gardens and rivers of the weather " * 30_000 + "Licensed under the Apache License, Version 2.0. " + "a list of words about that day " * 9
+    assert [(r.family, r.confirmed) for r in licences.notices(docs(spark, [(1, long)]), model).collect()] == [("apache-2.0", True)]
 
 
 def test_urls_against_brute_force(spark):
