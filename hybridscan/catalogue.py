@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import collide, costs, geometry, metric, oracles
+from . import collide, costs, geometry, metric, oracles, surface
 from .boxindex import index_for
 from .costs import CostParams
 from .estimators import ExtentShare, GridHistogram, MarginalHistogram, MeasuredShare, SampleShare, VolumeShare, meets
@@ -423,5 +423,5 @@ for _k in (1, 10, 50):
     add(f"knn_vectors_{_k}", lambda s, d, k=_k: _each(s, d, lambda i, v: metric.knn(i, v, k)), f"SELECT query_id, vec_id, round(distance, 5) AS distance FROM ({_DISTS}) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY distance, vec_id) <= {_k}")
 QUERIES["knn_vectors"], ORACLES["knn_vectors"] = QUERIES["knn_vectors_10"], ORACLES["knn_vectors_10"]
 
-QUERIES |= sqltwins.QUERIES | streams.QUERIES
-ORACLES |= sqltwins.ORACLES | streams.ORACLES
+QUERIES |= sqltwins.QUERIES | streams.QUERIES | surface.QUERIES
+ORACLES |= sqltwins.ORACLES | streams.ORACLES | surface.ORACLES

@@ -171,3 +171,31 @@ def test_oracles_of_a_few(spark, duck):
         clean = lambda r: tuple(round(v, 6) if isinstance(v, float) else v for v in r)
         assert sorted(map(str, (clean(tuple(x[c] for c in columns)) for x in frame.collect()))) == sorted(map(str, (clean(tuple(x[i] for i in order)) for x in rows.fetchall())))
     assert np is not None
+
+
+def test_saved_index_as_source_and_table_function(spark):
+    """The data source reads what the hybrid reads; the table function plans what the planner plans; disjoint and touching queries too."""
+    import json
+
+    from hybridscan import source, surface
+
+    path, index = surface.saved(spark, SF), index_for(spark, SF, "line3d")
+    spark.dataSource.register(source.BoxIndexSource)
+    spark.udtf.register("plan_spans", source.PlanSpans)
+    for q in (concentric(LAYOUTS["line3d"].domain, 0.4), concentric(LAYOUTS["line3d"].domain, 1.0), Box(((-9, -8),) * 3)):
+        bounds = json.dumps(q.sides)
+        got = spark.read.format("boxindex").option("path", path).option("bounds", bounds).load()
+        assert sorted(r[0] for r in got.collect()) == sorted(r[0] for r in collide.hybrid(index, q).collect())
+        spans = [(r[0], r[1]) for r in spark.sql(f"SELECT * FROM plan_spans('{path}', '{bounds}')").collect()]
+        assert spans == collide.plan(index, q).span_ranges()
+
+
+def test_calibration_and_partitioned_sink(spark):
+    from hybridscan import surface
+    from hybridscan.calibration import calibrate
+
+    index = index_for(spark, SF, "cust2d")
+    p = calibrate(index, 1)
+    assert p.fan == p.epp == pytest.approx(index.n / index.pages[0]) and p.hb >= 0 and p.kcpu >= 0
+    sunk = {r.page_lev: (r.n, r.pages) for r in surface.QUERIES["sink_partitioned"](spark, SF).collect()}
+    assert sunk == {k: (index.pages[k - 1] if k else index.n, index.pages[k]) for k in range(index.levels)}
