@@ -13,7 +13,7 @@ from . import collide, geometry, oracles, packing, source
 from .boxindex import index_for
 from .calibration import calibrate
 from .geometry import concentric
-from .layouts import LAYOUTS, table
+from .layouts import LAYOUTS, LINE_KEY, ranked_lines, table
 from .relops.streams import replay
 from .session import ship
 from .storage import new_path, written
@@ -242,3 +242,46 @@ def _calibrated(spark, sf):
 
 add("cost_calibrate", _calibrated)
 add("cost_calibrate_fan", lambda s, d: _calibrated(s, d).select(F.round("fan", 9).alias("fan")), "SELECT round(count(*) / ((count(*) + 15) // 16)::DOUBLE, 9) AS fan FROM lineitem")
+
+# Relational operators over the index.
+
+
+def _hit_attributes(spark, sf):
+    """Hits with their lines' attributes: the planner broadcasts the hits only below its own threshold."""
+    found = collide.hybrid(index_for(spark, sf, "line3d"), concentric(LAYOUTS["line3d"].domain, 0.2))
+    return ranked_lines(spark, sf).join(found, "obj_id").select("obj_id", "l_orderkey", "l_linenumber", "l_quantity", "l_extendedprice")
+
+
+add("join_hits_attributes", _hit_attributes, f"SELECT obj_id, l_orderkey, l_linenumber, l_quantity, l_extendedprice FROM (SELECT *, row_number() OVER (ORDER BY {', '.join(LINE_KEY)}) - 1 AS obj_id FROM lineitem) WHERE obj_id IN ({oracles.hits('line3d', concentric(LAYOUTS['line3d'].domain, 0.2))})")
+#: Leaf positions of six fixed spans, one of them within another.
+SPANS = [(0, 0, 3), (1, 2, 40), (2, 10, 12), (3, 100, 163), (4, 290, 300), (5, 370, 374)]
+
+
+def span_pages(spans: DataFrame, leaves: DataFrame, width: int = 64) -> DataFrame:
+    """spans (span_id, first, last) with the leaf rows of their pages: an equality on buckets of positions, then the range itself."""
+    a = spans.withColumn("bucket", F.explode(F.sequence(packing._div(F.col("first"), width), packing._div(F.col("last"), width))))
+    b = leaves.select("obj_id", "pos", packing._div(F.col("pos"), width).alias("bucket"))
+    return a.join(b, "bucket").filter(F.col("pos").between(F.col("first"), F.col("last"))).select("span_id", "obj_id", "pos")
+
+
+add("join_span_pages", lambda s, d: span_pages(s.createDataFrame(SPANS, "span_id int, first long, last long"), index_for(s, d, "line3d").leaves),
+    f"WITH RECURSIVE {oracles.tree('line3d')} SELECT span_id::INT AS span_id, obj_id, (rank // 16)::BIGINT AS pos FROM ranked JOIN (VALUES {', '.join(map(str, SPANS))}) s(span_id, first, last) ON rank // 16 BETWEEN first AND last")
+
+
+def _page_stats(spark, sf):
+    fill = index_for(spark, sf, "line3d").entries().groupBy("page_lev", "page_id").agg(F.count("*").alias("n"))
+    return fill.groupBy("page_lev").agg(F.count("*").alias("pages"), F.min("n").alias("least"), F.round(F.avg("n"), 9).alias("mean"), F.max("n").alias("most"))
+
+
+add("agg_page_stats", _page_stats, f"WITH RECURSIVE {oracles.tree('line3d')}, fill AS (SELECT 0 AS page_lev, rank // 16 AS page, count(*) AS n FROM ranked GROUP BY 1, 2 UNION ALL SELECT lev + 1, pos // 16, count(*) FROM nodes WHERE lev < (SELECT max(lev) FROM nodes) GROUP BY 1, 2) SELECT page_lev::INT AS page_lev, count(*) AS pages, min(n) AS least, round(avg(n), 9) AS mean, max(n) AS most FROM fill GROUP BY page_lev")
+add("agg_approx_distinct", lambda s, d: table(s, d, "lineitem").groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey").alias("parts")))
+
+
+def _walk_minus_hybrid(spark, sf):
+    index = index_for(spark, sf, "line3d")
+    a, b = collide.walk(index, BOX), collide.hybrid(index, BOX)
+    only = lambda x, y, name: x.exceptAll(y).agg(F.count("*").alias(name))
+    return only(a, b, "walk_only").crossJoin(only(b, a, "hybrid_only"))  # one row each
+
+
+add("set_walk_minus_hybrid", _walk_minus_hybrid, "SELECT 0::BIGINT AS walk_only, 0::BIGINT AS hybrid_only")
