@@ -25,6 +25,7 @@ PER_LANGUAGE = 512
 BUCKETS = 4096
 ORDERS = (1, 2, 3)
 AMBIGUOUS = 0.1
+SLACK = 0.1
 
 
 def codewords(n: int) -> np.ndarray:
@@ -61,11 +62,15 @@ class Model:
     weight: np.ndarray
     bias: np.ndarray
     trust: np.ndarray
+    limit: float = np.inf
+
+    def loss(self, x: np.ndarray) -> np.ndarray:
+        """Each codeword's loss over all bits."""
+        return np.logaddexp(0, -(x @ self.weight + self.bias)[:, None, :] * self.code[None]) @ self.trust
 
     def decode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Index of the nearest codeword, its share of all codewords' likelihood, and the ambiguity flag."""
-        margin = x @ self.weight + self.bias
-        loss = np.logaddexp(0, -margin[:, None, :] * self.code[None]) @ self.trust
+        loss = self.loss(x)
         likely = np.exp(loss.min(axis=1, keepdims=True) - loss)
         likely /= likely.sum(axis=1, keepdims=True)
         ranked = np.sort(likely, axis=1)
@@ -92,6 +97,12 @@ def train(x: np.ndarray, y: np.ndarray, languages: list[str], steps: int = 300)
     return Model(languages, code, weight, bias, trust / trust.mean())
 
 
+def reject_limit(model: Model, x: np.ndarray) -> float:
+    """The least loss beyond which no codeword fits: the labelled rows' greatest, and SLACK of their spread more."""
+    least = model.loss(x).min(axis=1)
+    return float(least.max() + SLACK * (least.max() - np.median(least)))
+
+
 def learn(docs: DataFrame) -> Model | None:
     """From rows whose id's crc32 modulo 4 is not 2 and whose lang and text are not null; None without any."""
     rows = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull() & (fold(F.col("doc_id"), 4) != 2)).select(F.col("lang").cast("string").alias("lang"), "text", F.xxhash64("doc_id").alias("h"))
@@ -113,13 +124,18 @@ def learn(docs: DataFrame) -> Model | None:
     sample = near.select("lang", "text", "h").mapInArrow(featured, "lang string, h long, x binary").orderBy("h").limit(2 * SAMPLE + 32 * len(languages)).collect()
     at = {lang: k for k, lang in enumerate(languages)}
     taken: dict[str, int] = {}
-    x, y = [], []
+    x, y, spare = [], [], []
     for r in sample:
         taken[r["lang"]] = taken.get(r["lang"], 0) + 1
+        row = np.frombuffer(bytes(r["x"]), np.float32)
         if taken[r["lang"]] <= each:
-            x.append(np.frombuffer(bytes(r["x"]), np.float32))
+            x.append(row)
             y.append(at[r["lang"]])
-    return train(np.array(x), np.array(y), languages)
+        else:
+            spare.append(row)
+    model = train(np.array(x), np.array(y), languages)
+    model.limit = reject_limit(model, np.array(x + spare))  # the spare rows are labelled, and unseen in training
+    return model
 
 
 def with_language(docs: DataFrame, model: Model | None, prefix: str = "__") -> DataFrame:
@@ -156,6 +172,23 @@ def identify(docs: DataFrame) -> DataFrame:
 
 
 def known_language(docs: DataFrame) -> DataFrame:
-    """Rows of docs with a language: those without a letter go, ambiguous texts stay with what they are."""
+    """Rows of docs whose language the decoder knows.
+
+    A text without a letter goes, one that no codeword fits (``reject_limit``) goes, and one between two
+    codewords (``ambiguous``) goes.  Where no language could be learned, all rows stay.
+    """
     model = learn(docs)
-    return with_language(docs, model).filter("__lang_pred <> 'und'").select(*docs.columns)
+    if model is None:
+        return docs
+    at = docs.columns.index("text")
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in (batch.slice(k, 512) for k in range(0, batch.num_rows, 512)):
+                texts = [None if t is None else str(t) for t in part.column(at).to_pylist()]
+                x = features(texts)
+                _, _, unsure = model.decode(x)
+                lettered = np.array([t is not None and any(map(str.isalpha, t)) for t in texts], bool)
+                yield part.filter(pa.array(lettered & ~unsure & (model.loss(x).min(axis=1) <= model.limit)))
+
+    return docs.mapInArrow(judge, docs.schema)
