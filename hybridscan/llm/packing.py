@@ -11,6 +11,7 @@ left.  If any window then exceeds the capacity, the window count rises by one an
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -34,17 +35,18 @@ class Encoder:
 
     The file's vocabulary is run by the byte-pair engine of tiktoken, several times faster than the
     library that the file is made for and with the same ids; every encoder holds its first texts
-    against that library and raises on a difference.  Special tokens' strings are ordinary text.
+    against that library and raises on a difference.  Texts that hold an added token, or a run of
+    white space that is too long for the fast engine, go to the library itself.
     """
 
     CHECKED = 3
+    LONG_RUN = 100_000
 
     def __init__(self, path: str):
         import tiktoken
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         # The printable stand-ins of byte-level vocabularies: visible Latin-1 characters for themselves, 256 and up for the rest.
         visible = {*range(33, 127), *range(161, 173), *range(174, 256)}
         stand_in = {chr(b): b for b in visible} | {chr(256 + k): b for k, b in enumerate(b for b in range(256) if b not in visible)}
@@ -53,6 +55,11 @@ class Encoder:
         pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"  # the vocabulary's fixed pattern
         self.fast = tiktoken.Encoding("file", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         self.left = self.CHECKED
+        self.added = sorted(special)
+
+    def odd(self, text: str) -> bool:
+        """Whether the fast engine may differ or give up."""
+        return any(a in text for a in self.added) or len(text) >= self.LONG_RUN and any(m.end() - m.start() >= self.LONG_RUN for m in re.finditer(r"\s+", text))
 
     def exact(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -60,6 +67,8 @@ class Encoder:
     def __call__(self, text: str | None) -> bytes:
         if not text:
             return END
+        if self.odd(text):
+            return self.exact(text) + END
         ids = np.array(self.fast(text), "<u4").tobytes()
         if self.left:
             self.left -= 1
