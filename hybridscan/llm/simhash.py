@@ -179,17 +179,18 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One row of each family of near duplicates (``setjoin``: five-word shingles, Jaccard 0.8 or more, and chains of such).
+    """One row of each family of near duplicates: SimHash candidates, confirmed and made whole by ``setjoin``
+    (five-word shingles, Jaccard 0.8 or more, and chains of such).
 
     Rows are told apart by all their columns, not by id: the least id stays (null ids last, ties by the row's hash),
-    of wholly equal rows one.  Null texts and texts without words are one family.
+    of wholly equal rows one.  Null texts and texts without words are one family; further columns may have any names.
     """
     hashed = [F.col(f"`{f.name}`") for f in docs.schema.fields if "map<" not in f.dataType.simpleString()]
-    keyed = docs.withColumns({"__h": F.xxhash64(*hashed), "__g": F.xxhash64(F.lit(1), *hashed)})
-    rows = keyed.select(F.col("__h").alias("h"), F.col("__g").alias("g"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    keyed = docs.select(F.struct("*").alias("row"), F.xxhash64(*hashed).alias("h"), F.xxhash64(F.lit(1), *hashed).alias("g"))
+    rows = keyed.select("h", "g", F.col("row.doc_id").cast("long").alias("doc_id"), F.col("row.text").cast("string").alias("text"))
     judged = materialise(families(rows).groupBy("h", "g").agg(F.count("*").alias("n"), F.min("doc_id").alias("doc_id"), F.min("family").alias("family")))
     best = judged.groupBy("family").agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "h", "g")).alias("best")).select("family", F.col("best.h").alias("bh"), F.col("best.g").alias("bg"))
-    marks = materialise(judged.join(best, "family").select(F.col("h").alias("__h"), F.col("g").alias("__g"), ((F.col("h") != F.col("bh")) | (F.col("g") != F.col("bg"))).alias("__out"), "n").filter("__out or n > 1"))
-    once = keyed.join(marks, ["__h", "__g"], "left_anti")
-    again = keyed.join(marks.filter("not __out"), ["__h", "__g"], "left_semi").dropDuplicates(["__h", "__g"])
-    return once.unionByName(again).drop("__h", "__g")
+    marks = materialise(judged.join(best, "family").select("h", "g", ((F.col("h") != F.col("bh")) | (F.col("g") != F.col("bg"))).alias("out"), "n").filter("out or n > 1"))
+    once = keyed.join(marks, ["h", "g"], "left_anti")
+    again = keyed.join(marks.filter("not out"), ["h", "g"], "left_semi").dropDuplicates(["h", "g"])
+    return once.unionByName(again).select("row.*")
