@@ -45,10 +45,15 @@ class BoxIndex:
             low = low.unionByName(of.select(F.lit(level + 1).alias("page_lev"), parent.cast("long").alias("page_id"), F.col("page_id").alias("son_id"), "box"))
         return low
 
+    @property
+    def fits(self) -> bool:
+        """Whether the directory may be held on the driver."""
+        return sum(self.pages) <= DRIVER_NODES
+
     def held(self) -> dict[str, np.ndarray]:
-        """The nodes as arrays on the driver, for planning without jobs; only up to DRIVER_NODES (see collide for the other way)."""
+        """The nodes as arrays on the driver, for planning without jobs; only up to DRIVER_NODES (``frontiers`` plans beyond)."""
         if self._held is None:
-            if sum(self.pages) > DRIVER_NODES:
+            if not self.fits:
                 raise ValueError("too many nodes for the driver")
             flat = [F.col(f"box.{d}_{e}").alias(f"{d}_{e}") for d in self.dims for e in ("lo", "hi")]
             rows = self.nodes.select("page_lev", "pos", "page_id", "lvl", "first_leaf", "last_leaf", "n_obj", "n_dir", "n_leaf", *flat, *[F.col("extent")[k].alias(f"extent_{d}") for k, d in enumerate(self.dims)]).orderBy("page_lev", "pos").collect()

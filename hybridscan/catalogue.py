@@ -182,18 +182,12 @@ for _name, _method in METHODS.items():
 add("full_scan_hits", lambda s, d: collide.full_scan(LAYOUTS["line3d"].objects(s, d), query_box("line3d"), "xyz"), oracles.hits("line3d", query_box("line3d")))
 
 
-def _plan_rows(spark, index, rows):
-    held = index.held()
-    data = [(int(held["page_lev"][r]), int(held["page_id"][r])) for r in rows]
-    return spark.createDataFrame(data, "page_lev int, page_id long")
-
-
 _THIRD = "{sigma} > " + oracles.number(1 / 3)
 _W = oracles.walked("line3d", query_box("line3d"), _THIRD)
 for _what, _scan in (("spans", "scan"), ("pages", "NOT scan")):
-    add(f"hybrid_plan_{_what}", lambda s, d, w=_what: _plan_rows(s, i := index_for(s, d, "line3d"), getattr(collide.plan(i, query_box("line3d")), w)), f"{_W} SELECT lev::INT AS page_lev, {oracles.preorder('lev', 'pos', 16)} AS page_id FROM visit WHERE {_scan}")
+    add(f"hybrid_plan_{_what}", lambda s, d, w=_what: collide.plan(index_for(s, d, "line3d"), query_box("line3d")).node_ids(w), f"{_W} SELECT lev::INT AS page_lev, {oracles.preorder('lev', 'pos', 16)} AS page_id FROM visit WHERE {_scan}")
 _POWER = "(CASE lev " + " ".join(f"WHEN {k} THEN {16**k}" for k in range(8)) + " END)"
-add("spans_coalesced", lambda s, d: s.createDataFrame(collide.plan(index_for(s, d, "line3d"), query_box("line3d")).span_ranges() or [], "first long, last long"),
+add("spans_coalesced", lambda s, d: collide.plan(index_for(s, d, "line3d"), query_box("line3d")).merged(),
     f"{_W}, leafed AS (SELECT pos * {_POWER} AS a, pos * {_POWER} + n_leaf - 1 AS b FROM visit WHERE scan), marked AS (SELECT *, sum(CASE WHEN a = pb + 1 THEN 0 ELSE 1 END) OVER (ORDER BY a) AS island FROM (SELECT *, lag(b) OVER (ORDER BY a) AS pb FROM leafed)) SELECT min(a)::BIGINT AS first, max(b)::BIGINT AS last FROM marked GROUP BY island")
 
 
@@ -217,12 +211,12 @@ add("w9_refine", _w9, f"SELECT candidates, refined, round((candidates - refined)
 
 
 def _batch(spark, sf):
-    boxes = LAYOUTS["ordervox3d"].objects(spark, sf).filter("obj_id % 500 = 0").select(F.col("obj_id").alias("query_id"), "box")  # the batch of the fixtures
+    boxes = LAYOUTS["ordervox3d"].objects(spark, sf).filter("obj_id % 50 = 0").select(F.col("obj_id").alias("query_id"), "box")
     return collide.hybrid_batch(index_for(spark, sf, "line3d"), boxes)
 
 
 _PAIR = " AND ".join(f"a.{d}_lo <= b.{d}_hi AND a.{d}_hi >= b.{d}_lo" for d in "xyz")
-add("batch_hits", _batch, f"WITH b AS MATERIALIZED ({LAYOUTS['line3d'].sql}), a AS MATERIALIZED (SELECT * FROM ({LAYOUTS['ordervox3d'].sql}) WHERE obj_id % 500 = 0) SELECT a.obj_id AS query_id, b.obj_id FROM a JOIN b ON {_PAIR}")
+add("batch_hits", _batch, f"WITH b AS MATERIALIZED ({LAYOUTS['line3d'].sql}), a AS MATERIALIZED (SELECT * FROM ({LAYOUTS['ordervox3d'].sql}) WHERE obj_id % 50 = 0) SELECT a.obj_id AS query_id, b.obj_id FROM a JOIN b ON {_PAIR}")
 
 
 def _self_pairs(spark, sf):
@@ -291,8 +285,7 @@ _COUNTERS = "pages long, spans long, merged long, span_rows long, modelled doubl
 
 def _counts(index, q, rule, p=None, estimator=None):
     p = p or CostParams(index.fan, index.fan)
-    made = collide.plan(index, q, rule, estimator)
-    return len(made.pages), len(made.spans), len(made.span_ranges()), made.span_rows(), float(made.modelled(p))
+    return collide.plan(index, q, rule, estimator).counts(p)
 
 
 def _sweep(layout, cases, fan=None, epp=None):

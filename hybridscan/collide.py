@@ -2,8 +2,12 @@
 
 Planning touches the directory only.  Up to ``DRIVER_NODES`` nodes it runs on arrays on the driver
 and starts no job; beyond, and for batches of queries, the same decisions are taken in DataFrame
-frontiers, one join for each level.  The leaf rows of spans and of walked pages are then read in
-one filtered scan of a table sorted by page id, without a shuffle.
+frontiers (``frontiers``), one join for each level.  The leaf rows of spans and of walked pages are
+then read by filtered scans of a table sorted by page id, without a shuffle.
+
+A scan's filter has at most ``MOST_RANGES`` ranges: with more, its compiled form falls out of the
+compiler's reach and costs more than the rows it saves.  Where rows are tested against the query
+anyway, the smallest gaps between ranges are read through, as long as that at most doubles the rows.
 """
 
 from __future__ import annotations
@@ -16,15 +20,16 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import geometry
+from . import frontiers, geometry
 from .boxindex import BoxIndex
 from .costs import CostParams, Rule, rule_never, rule_threshold
 from .estimators import VolumeShare, covered, meets
+from .frontiers import FrontierPlan, one_query, plan_frontiers
 from .geometry import Box
 from .packing import _div, preorder_id
-from .storage import written
 
-MOST_RANGES = 200
+MOST_RANGES = 16
+MOST_SCANS = 8
 THIRD = rule_threshold(1 / 3, strict=True)
 
 
@@ -54,6 +59,18 @@ class Plan:
         leaf = self.pages[self.index.held()["page_lev"][self.pages] == 0]
         return coalesce_spans(self._ranges(np.concatenate((self.spans, leaf)).astype(np.int64)))
 
+    def node_ids(self, kind: str) -> DataFrame:
+        """(page_lev, page_id) of the pages or spans."""
+        held, rows = self.index.held(), getattr(self, kind)
+        return self.index.nodes.sparkSession.createDataFrame(list(zip(held["page_lev"][rows].tolist(), held["page_id"][rows].tolist())), "page_lev int, page_id long")
+
+    def merged(self) -> DataFrame:
+        return self.index.nodes.sparkSession.createDataFrame(self.span_ranges(), "first long, last long")
+
+    def counts(self, p: CostParams) -> tuple[int, int, int, int, float]:
+        """Pages opened, spans, merged spans, rows in spans, modelled page reads."""
+        return len(self.pages), len(self.spans), len(self.span_ranges()), self.span_rows(), float(self.modelled(p))
+
     def span_rows(self) -> int:
         return int(self.index.held()["n_obj"][self.spans].sum()) if len(self.spans) else 0
 
@@ -74,8 +91,28 @@ def coalesce_spans(ranges: list[tuple[int, int]], max_gap: int = 0) -> list[tupl
     return out
 
 
-def plan(index: BoxIndex, q: Box, rule: Rule = THIRD, estimator=None) -> Plan:
+def closed(ranges: list[tuple[int, int]], most: int) -> list[tuple[int, int]]:
+    """At most ``most`` ranges, by closing the smallest gaps."""
+    ranges = coalesce_spans(ranges)
+    if len(ranges) <= most:
+        return ranges
+    gaps = sorted(b[0] - a[1] for a, b in zip(ranges, ranges[1:]))
+    largest = gaps[len(gaps) - most + 1] if most > 1 else gaps[-1] + 1
+    out: list[tuple[int, int]] = []
+    left = most - 1
+    for a, b in ranges:
+        if out and (a - out[-1][1] < largest or not left):
+            out[-1] = (out[-1][0], b)
+        else:
+            left -= bool(out)
+            out.append((a, b))
+    return out
+
+
+def plan(index: BoxIndex, q: Box, rule: Rule = THIRD, estimator=None) -> Plan | FrontierPlan:
     """Decides top down, level by level; a decision looks at one node and the query alone, so the order does not matter."""
+    if not index.fits:
+        return plan_frontiers(index, one_query(index.nodes.sparkSession, q, index.dims), rule, estimator)
     held, estimator = index.held(), estimator or VolumeShare()
     sizes = index.pages
     starts = np.concatenate(([0], np.cumsum(sizes)))
@@ -109,31 +146,46 @@ def _between(index: BoxIndex, ranges: list[tuple[int, int]]) -> list[tuple[int,
     return [(preorder_id(0, a, index.fan, index.levels), preorder_id(0, b, index.fan, index.levels)) for a, b in ranges]
 
 
-def read_pages(index: BoxIndex, ranges: list[tuple[int, int]]) -> DataFrame:
-    """Leaf rows of ranges of leaf positions.  Few ranges are a pushed-down predicate; many are a bucketed range join."""
-    ids = _between(index, ranges)
-    if not ids:
+def read_pages(index: BoxIndex, ranges: list[tuple[int, int]], exact: bool = True) -> DataFrame:
+    """Leaf rows of ranges of leaf positions, as pushed-down ranges in at most ``MOST_SCANS`` scans; beyond, a bucketed range join.
+
+    Not exact: rows between the ranges may come too, at most as many as are asked for (the caller tests all rows).
+    """
+    if not ranges:
         return index.leaves.filter(F.lit(False))
-    if len(ids) <= MOST_RANGES:
-        return index.leaves.filter(reduce(or_, [F.col("page_id").between(a, b) for a, b in ids]))
+    if not exact:
+        wanted = sum(b - a + 1 for a, b in ranges)
+        for most in [MOST_RANGES << k for k in range(MOST_SCANS.bit_length())]:
+            wider = closed(ranges, most)
+            if sum(b - a + 1 for a, b in wider) <= 2 * wanted:
+                ranges = wider
+                break
+    ids = _between(index, ranges)
+    if len(ids) <= MOST_RANGES * MOST_SCANS:
+        scans = [ids[k : k + MOST_RANGES] for k in range(0, len(ids), MOST_RANGES)]
+        return reduce(DataFrame.unionAll, [index.leaves.filter(reduce(or_, [F.col("page_id").between(a, b) for a, b in part])) for part in scans])
     bucket = max(1, preorder_id(0, index.pages[0] - 1, index.fan, index.levels) // 4096)
     spark = index.leaves.sparkSession
     spans = spark.createDataFrame(ids, "first long, last long").withColumn("bucket", F.explode(F.sequence(_div(F.col("first"), bucket), _div(F.col("last"), bucket))))
-    rows = index.leaves.withColumn("bucket", _div(F.col("page_id"), bucket))
+    rows = index.leaves.filter(F.col("page_id").between(ids[0][0], ids[-1][1])).withColumn("bucket", _div(F.col("page_id"), bucket))
+    # At most DRIVER_NODES ranges (they come from held nodes) of 4096 buckets in all.
     return rows.join(F.broadcast(spans), (rows.bucket == spans.bucket) & rows.page_id.between(spans["first"], spans["last"]), "left_semi").drop("bucket")
 
 
-def hits_of(made: Plan, test=None, skip_refine: bool = False) -> DataFrame:
-    """Reads a plan's leaf pages and filters surplus rows.  skip_refine: rows of spans that the query covers aren't tested."""
-    index, q = made.index, made.query
-    dims, box = index.dims, q.column(index.dims)
-    test = test or (lambda b: geometry.intersects(box, b, dims))
+def hits_of(made: Plan | FrontierPlan, test=None, skip_refine: bool = False) -> DataFrame:
+    """Reads a plan's leaf pages and filters surplus rows; test(q, box) (meeting, if not given).  skip_refine: rows of spans that the query covers aren't tested."""
+    index, dims = made.index, made.index.dims
+    test = test or (lambda q, b: geometry.intersects(q, b, dims))
+    if isinstance(made, FrontierPlan):
+        return made.hits(test, skip_refine).select("obj_id")
+    box = made.query.column(dims)
     if not skip_refine:
-        return read_pages(index, made.read_ranges()).filter(test(F.col("box"))).select("obj_id")
+        return read_pages(index, made.read_ranges(), exact=False).filter(test(box, F.col("box"))).select("obj_id")
     sure = read_pages(index, coalesce_spans(made._ranges(made.spans[made.whole]))).select("obj_id")
     leaf = made.pages[index.held()["page_lev"][made.pages] == 0]
     rest = coalesce_spans(made._ranges(np.concatenate((made.spans[~made.whole], leaf)).astype(np.int64)))
-    return sure.unionAll(read_pages(index, rest).filter(test(F.col("box"))).select("obj_id"))
+    # Here a gap may hold rows of the sure part, so nothing is read through.
+    return sure.unionAll(read_pages(index, rest).filter(test(box, F.col("box"))).select("obj_id"))
 
 
 def walk(index: BoxIndex, q: Box) -> DataFrame:
@@ -157,10 +209,30 @@ def refine(hits: DataFrame, parts: DataFrame, q: Box, dims) -> DataFrame:
 def count_hits(index: BoxIndex, q: Box, rule: Rule = THIRD) -> DataFrame:
     """The number of hits; spans that the query covers are counted from the nodes without reading."""
     made = plan(index, q, rule)
-    held = index.held()
-    sure = int(held["n_obj"][made.spans[made.whole]].sum()) if len(made.spans) else 0
-    rest = Plan(index, q, made.pages, made.spans[~made.whole], 0, np.zeros(int((~made.whole).sum()), bool))
-    return hits_of(rest).agg((F.count("*") + F.lit(sure)).alias("n"))
+    if isinstance(made, FrontierPlan):
+        sure = made.spans.filter("covered").agg(F.coalesce(F.sum("n_obj"), F.lit(0))).first()[0]
+        rest = made.hits(lambda a, b: geometry.intersects(a, b, index.dims), sure=False)
+    else:
+        sure = int(index.held()["n_obj"][made.spans[made.whole]].sum()) if len(made.spans) else 0
+        leaf = made.pages[index.held()["page_lev"][made.pages] == 0]
+        ranges = coalesce_spans(made._ranges(np.concatenate((made.spans[~made.whole], leaf)).astype(np.int64)))
+        rest = read_pages(index, ranges).filter(geometry.intersects(q.column(index.dims), F.col("box"), index.dims))
+    return rest.agg((F.count("*") + F.lit(sure)).alias("n"))
+
+
+def exists(index: BoxIndex, q: Box, rule: Rule = THIRD) -> bool:
+    """Whether any object meets the query; stops at the first row."""
+    return not hybrid(index, q, rule).isEmpty()
+
+
+def first_hits(index: BoxIndex, q: Box, k: int, rule: Rule = THIRD) -> DataFrame:
+    """The k hits of least id."""
+    return hybrid(index, q, rule).orderBy("obj_id").limit(k)
+
+
+def aggregate_hits(index: BoxIndex, q: Box, attributes: DataFrame, by: list, *measures, rule: Rule = THIRD) -> DataFrame:
+    """Aggregates of the hits' attributes (obj_id, ...)."""
+    return attributes.join(hybrid(index, q, rule), "obj_id").groupBy(*by).agg(*measures)
 
 
 def stab(index: BoxIndex, point) -> DataFrame:
@@ -169,54 +241,71 @@ def stab(index: BoxIndex, point) -> DataFrame:
 
 def within(index: BoxIndex, q: Box) -> DataFrame:
     """Objects that lie inside the query."""
-    return hits_of(plan(index, q), lambda b: geometry.contains(q.column(index.dims), b, index.dims))
+    return hits_of(plan(index, q), lambda a, b: geometry.contains(a, b, index.dims))
 
 
 def encloses(index: BoxIndex, q: Box) -> DataFrame:
     """Objects that hold the whole query."""
-    return hits_of(plan(index, q), lambda b: geometry.contains(b, q.column(index.dims), index.dims))
-
-
-def plan_batch(index: BoxIndex, queries: DataFrame, tau: float = 1 / 3, strict: bool = True) -> tuple[DataFrame, DataFrame]:
-    """queries (query_id, box) -> (spans, pages) of all, by frontiers keyed by query and node; level by level, each written once."""
-    dims, fan = index.dims, index.fan
-    nodes = index.nodes.select("page_lev", "pos", F.col("box").alias("node"), "n_obj")
-    q = queries.select("query_id", F.col("box").alias("q"))
-    top = nodes.filter(F.col("page_lev") == index.levels - 1)
-    frontier = q.join(top, geometry.intersects(F.col("q"), F.col("node"), dims))  # one root row
-    spans = pages = None
-    for level in range(index.levels - 1, -1, -1):
-        if level:
-            sigma = geometry.sigma_volume(F.col("q"), F.col("node"), dims)
-            decided = written(frontier.withColumn("scan", sigma > tau if strict else sigma >= tau), "frontier")
-        else:
-            decided = frontier.withColumn("scan", F.lit(False))
-        said = decided.select("query_id", "q", "page_lev", "pos", "n_obj", "scan", geometry.contains(F.col("q"), F.col("node"), dims).alias("covered"))
-        found, opened = said.filter("scan"), said.filter("not scan")
-        spans = found if spans is None else spans.unionByName(found)
-        pages = opened if pages is None else pages.unionByName(opened)
-        if level:
-            child = nodes.filter(F.col("page_lev") == level - 1).withColumn("parent", _div(F.col("pos"), fan))
-            up = decided.filter("not scan").select("query_id", "q", F.col("pos").alias("parent"))
-            frontier = up.join(child, "parent").filter(geometry.intersects(F.col("q"), F.col("node"), dims)).drop("parent")
-    return spans, pages
-
-
-def hybrid_batch(index: BoxIndex, queries: DataFrame, tau: float = 1 / 3) -> DataFrame:
-    """(query_id, obj_id) for all queries: spans and walked pages become leaf positions, joined by equality on upper-page numbers."""
-    spans, pages = plan_batch(index, queries, tau)
-    fan, dims = index.fan, index.dims
-    leaf = spans.unionByName(pages.filter("page_lev = 0"))
-    width = F.element_at(F.lit([fan**k for k in range(index.levels)]).cast("array<long>"), F.col("page_lev") + 1)
-    leaf = leaf.select("query_id", "q", (F.col("pos") * width).alias("first"), F.least((F.col("pos") + 1) * width - 1, F.lit(index.pages[0] - 1)).alias("last"))
-    # Every wanted leaf page of every query is one row; the leaf table is shuffled on its page at most once.
-    wanted = leaf.select("query_id", "q", F.explode(F.sequence("first", "last")).alias("pos"))
-    return wanted.join(index.leaves.select("pos", "obj_id", "box"), "pos").filter(geometry.intersects(F.col("q"), F.col("box"), dims)).select("query_id", "obj_id")
-
-
-def collide_join(index: BoxIndex, boxes: DataFrame) -> DataFrame:
+    return hits_of(plan(index, q), lambda a, b: geometry.contains(b, a, index.dims))
+
+
+def nearest(index: BoxIndex, point, k: int) -> DataFrame:
+    """(obj_id, distance) of the k objects nearest to a point, ties by id.
+
+    Level by level the k-th least of the nodes' farthest corners, each counted with its objects, bounds the distance, and
+    nodes beyond it are dropped; beyond ``DRIVER_NODES`` the same is done on the level's rows, of which only nodes within the bound stay.
+    """
+    dims, at = index.dims, [float(p) for p in point]
+    spot = Box(tuple((p, p) for p in at)).column(dims)
+    bound = float("inf")
+    if index.fits and index.n:
+        held, starts = index.held(), np.concatenate(([0], np.cumsum(index.pages)))
+        rows = np.array([starts[-1] - 1])
+        for level in range(index.levels - 1, -1, -1):
+            sides = [(held[f"{d}_lo"][rows], held[f"{d}_hi"][rows]) for d in dims]
+            near = np.sqrt(sum(np.maximum(0, np.maximum(lo - p, p - hi)) ** 2 for p, (lo, hi) in zip(at, sides)))
+            far = np.sqrt(sum(np.maximum(np.abs(lo - p), np.abs(hi - p)) ** 2 for p, (lo, hi) in zip(at, sides)))
+            order = np.argsort(far)
+            enough = np.searchsorted(np.cumsum(held["n_obj"][rows][order]), k)
+            bound = min(bound, float(far[order][enough]) if enough < len(order) else float("inf"))
+            rows = rows[near <= bound]
+            if level:
+                child = (held["pos"][rows][:, None] * index.fan + np.arange(index.fan)).ravel()
+                rows = child[child < index.pages[level - 1]] + starts[level - 1]
+    elif index.n:
+        corner = F.sqrt(sum(((F.greatest(F.abs(lo - p), F.abs(hi - p))) ** 2 for p, (lo, hi) in zip(at, geometry.sides(F.col("box"), dims))), F.lit(0.0)))
+        for level in range(index.levels - 1, -1, -1):
+            seen = index.nodes.filter((F.col("page_lev") == level) & (geometry.mindist(spot, F.col("box"), dims) <= bound)).select("n_obj", corner.alias("far")).orderBy("far").limit(k).collect()  # each node holds an object
+            total = np.cumsum([r["n_obj"] for r in seen])
+            if len(seen) and total[-1] >= k:
+                bound = min(bound, float(seen[int(np.searchsorted(total, k))]["far"]))
+    bound *= 1 + 1e-12  # rounding
+    reach = Box(tuple((p - bound, p + bound) for p in at)) if bound < float("inf") else None
+    boxes = index.leaves if reach is None else _rows_near(index, reach)
+    return boxes.select("obj_id", geometry.mindist(spot, F.col("box"), dims).alias("distance")).orderBy("distance", "obj_id").limit(k)
+
+
+def _rows_near(index: BoxIndex, q: Box) -> DataFrame:
+    made = plan(index, q)
+    if isinstance(made, FrontierPlan):
+        return index.leaves.filter(geometry.intersects(q.column(index.dims), F.col("box"), index.dims))
+    return read_pages(index, made.read_ranges(), exact=False)
+
+
+def plan_batch(index: BoxIndex, queries: DataFrame, rule: Rule = THIRD, estimator=None) -> tuple[DataFrame, DataFrame]:
+    """queries (query_id, box) -> (spans, pages) of all."""
+    made = plan_frontiers(index, queries, rule, estimator)
+    return made.spans, made.pages
+
+
+def hybrid_batch(index: BoxIndex, queries: DataFrame, rule: Rule = THIRD, estimator=None) -> DataFrame:
+    """(query_id, obj_id) for all queries, with any rule and estimator; a span is one row, joined on its subtree's number."""
+    return plan_frontiers(index, queries, rule, estimator).hits(lambda q, b: geometry.intersects(q, b, index.dims))
+
+
+def collide_join(index: BoxIndex, boxes: DataFrame, rule: Rule = THIRD, estimator=None) -> DataFrame:
     """boxes (obj_id, box) against the index: (left_id, obj_id) of colliding pairs."""
-    return hybrid_batch(index, boxes.select(F.col("obj_id").alias("query_id"), "box")).withColumnRenamed("query_id", "left_id")
+    return hybrid_batch(index, boxes.select(F.col("obj_id").alias("query_id"), "box"), rule, estimator).withColumnRenamed("query_id", "left_id")
 
 
 def walk_sql(index: BoxIndex, q: Box) -> DataFrame:
@@ -241,6 +330,8 @@ def full_scan(objects: DataFrame, q: Box, dims) -> DataFrame:
 
 
 def root_sigma(index: BoxIndex, q: Box, estimator=None) -> float:
+    if not index.fits:
+        return frontiers.root_share(index, q, estimator or VolumeShare())
     root = np.array([sum(index.pages) - 1])
     return float((estimator or VolumeShare())(index, q, root)[0]) if index.n else 0.0
 
@@ -261,6 +352,8 @@ def scan_cost(index: BoxIndex, p: CostParams) -> float:
 
 def best_cut(index: BoxIndex, q: Box, p: CostParams) -> float:
     """The least cost of any choice of walk or span at each node, without merging spans: bottom up over the nodes that meet the query."""
+    if not index.fits:
+        return frontiers.best_cut(index, q, p)
     held = index.held()
     starts = np.concatenate(([0], np.cumsum(index.pages)))
     open_page = p.hb + p.fan / p.epp

@@ -198,13 +198,13 @@ def stream_collide(stream: DataFrame, index) -> DataFrame:
 
 
 def _stream_hits(spark, sf):
-    boxes = written(LAYOUTS["ordervox3d"].objects(spark, sf).filter("obj_id % 500 = 0").select(F.col("obj_id").alias("query_id"), "box"), "boxes")
+    boxes = written(LAYOUTS["ordervox3d"].objects(spark, sf).filter("obj_id % 50 = 0").select(F.col("obj_id").alias("query_id"), "box"), "boxes")
     folder = boxes.inputFiles()[0].rsplit("/", 1)[0]
     return stream_collide(spark.readStream.schema(boxes.schema).parquet(folder), index_for(spark, sf, "line3d"))
 
 
 _PAIR = " AND ".join(f"a.{d}_lo <= b.{d}_hi AND a.{d}_hi >= b.{d}_lo" for d in "xyz")
-add("stream_hits", _stream_hits, f"WITH b AS MATERIALIZED ({LAYOUTS['line3d'].sql}), a AS MATERIALIZED (SELECT * FROM ({LAYOUTS['ordervox3d'].sql}) WHERE obj_id % 500 = 0) SELECT a.obj_id AS query_id, b.obj_id FROM a JOIN b ON {_PAIR}")
+add("stream_hits", _stream_hits, f"WITH b AS MATERIALIZED ({LAYOUTS['line3d'].sql}), a AS MATERIALIZED (SELECT * FROM ({LAYOUTS['ordervox3d'].sql}) WHERE obj_id % 50 = 0) SELECT a.obj_id AS query_id, b.obj_id FROM a JOIN b ON {_PAIR}")
 
 
 def _stream_append(spark, sf):
