@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 import xxhash
 from conftest import SF
+from pyspark.sql import functions as F
 
 from hybridscan.llm import components, covertree, decision_list, ecoc, katz, licences, nbest, packing, simhash, surrogates, urlrules
 
@@ -309,3 +310,26 @@ def test_pipeline(spark):
 
     out = corpus_pipeline.run(spark, SF)
     assert out.count() > 0 and [n for n, _ in corpus_pipeline.STAGES] == ["quality_rules", "language_id", "near_dedup", "pii", "packing"]
+
+
+def test_surrogates_of_every_script_format_and_length(spark):
+    """Nothing found is left, nothing fails, and one entity has one surrogate in every format."""
+    texts = [
+        "Mr. John Smith, Mr. Smith, Mr John Smith, Dr. John Smith, John Smith", "4111 1111 1111 1111 4111-1111-1111-1111 4111111111111111", "Jo.Doe@Mail.org jo.doe@mail.org",
+        "Dr. Աննա", "Dr. Łęż Żółw", "Dr. Їжак Ґонта", "Dr. Άννα Ώριμη", "Dr. \U00010400\U00010428\U00010428", "x@" + "a." * 60_000 + "com", "a" * 70 + "@mail.org", "q" * 80 + "7abc", "deadbeef0123456789abcdef01234567",
+        "DE89 3704 0044 0532 0130 00, DE89370400440532013000",
+    ]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    new = {r.doc_id: r.text for r in surrogates.anonymise(frame).collect()}
+    old = {r.doc_id: r.e for r in frame.select("doc_id", surrogates.found_in(F.col("text")).alias("e")).collect()}
+    for k, text in enumerate(texts):
+        assert old[k] and new[k] != text and len(new[k]) > 3
+        assert not any(e in new[k] for e in old[k]), text[:50]
+    people = new[0].split(", ")
+    assert len({p.split()[-1] for p in people}) == 1 and len({p.split()[-2] for p in (people[0], *people[2:])}) == 1 and people[1].startswith("Mr. ")
+    assert len(set(new[1].replace("-", "").replace(" ", "")[k : k + 16] for k in (0, 16, 32))) == 1 and new[1].count("-") == 3
+    first, second = new[2].split()
+    assert first.lower() == second and [c.isupper() for c in first] == [c.isupper() for c in "Jo.Doe@Mail.org"]
+    assert all("԰" < c < "֊" for c in new[3][4:]) and set(new[11]) <= set("0123456789abcdef")
+    a, b = new[12].split(", ")
+    assert a.replace(" ", "") == b and [c.isspace() for c in a] == [c.isspace() for c in "DE89 3704 0044 0532 0130 00"]
