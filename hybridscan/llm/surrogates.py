@@ -48,11 +48,11 @@ PATTERNS = {
     "card": r"[0-9](?:[ \-]?[0-9]){12,18}",
     "iban": r"[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?",
     "secret": r"(?=[A-Za-z_\-]*+[0-9])[A-Za-z0-9][A-Za-z0-9_\-]{15,}+",
-    "name": rf"(?:{_TITLE})\.? {_WORD}(?: {_WORD})?|(?:{_GIVEN}) {_WORD}",
+    "name": rf"(?=\p{{Lu}})(?:(?:{_TITLE})\.? {_WORD}(?: {_WORD})?|(?:{_GIVEN}) {_WORD})",
 }
 ENTITY = "(?:" + "|".join(rf"(?:{'(?<![0-9.])' if k in ('ip',) else _START}(?:{v}){_STOP})" for k, v in PATTERNS.items()) + ")"
 SEPARATOR = r"[ .()\-]"
-HINT = rf"[0-9@]|(?:{_TITLE})[. ]|(?:{_GIVEN}) \p{{Lu}}"
+HINT = rf"[0-9@]|(?=\p{{Lu}})(?:(?:{_TITLE})[. ]|(?:{_GIVEN}) \p{{Lu}})"
 ROUNDS = 8
 BLOCK = 64
 
