@@ -21,11 +21,13 @@ from .simhash import forest
 
 COSINE = 0.98
 TILE = 1024
-_SAFE = 1e-9
+LEAF = 32
+#: Distances come from cosines: near zero their error is the root of a cosine's.
+_SAFE = 1e-7
 
 
 class CoverTree:
-    """Nodes over unit vectors: centre (a row), covering radius, children; a node without children holds one row."""
+    """Nodes over unit vectors: centre (a row), covering radius, children; a node without children holds at most LEAF rows."""
 
     def __init__(self, unit: np.ndarray):
         self.unit = unit
@@ -39,7 +41,7 @@ class CoverTree:
         while todo:
             node, away = todo.pop()
             members = self.members[node]
-            if len(members) == 1:
+            if len(members) <= LEAF:
                 continue
             # The next level's separation: half of this radius, at the centre first, then at the farthest rows left.
             step, rest, left = self.radius[node] / 2, members, away
@@ -48,9 +50,9 @@ class CoverTree:
                 d = left if centre == self.centre[node] else self.distances(centre, rest)
                 near = d <= step
                 near[rest == centre] = True
-                if near.all() and len(rest) == len(members):  # all at one place: one node for each row
-                    for m in members:
-                        self.children[node].append(self.node(int(m), np.array([m]), np.zeros(1)))
+                if near.all() and len(rest) == len(members):  # all at one place: leaves of them
+                    for k in range(0, len(members), LEAF):
+                        self.children[node].append(self.node(int(members[k]), members[k : k + LEAF], left[k : k + LEAF] + self.distances(int(members[k]), members[k : k + LEAF])))
                     break
                 child = self.node(centre, rest[near], d[near])
                 self.children[node].append(child)
@@ -94,10 +96,11 @@ def dual(one: CoverTree, two: CoverTree, cosine: float = COSINE) -> tuple[list[t
         d = np.sqrt(np.maximum(0, 2 - 2 * _centres_apart(one.unit, two.unit, c1[p], c2[q])))
         keep = d - r1[p] - r2[q] <= reach + _SAFE
         p, q, d = p[keep], q[keep], d[keep]
-        leaves = (n1[p] == 0) & (n2[q] == 0)
-        left.append(c1[p[leaves]])
-        right.append(c2[q[leaves]])
-        whole = ~leaves & (d + r1[p] + r2[q] < reach - _SAFE)
+        whole = d + r1[p] + r2[q] < reach - _SAFE
+        leaves = (n1[p] == 0) & (n2[q] == 0) & ~whole
+        for x, y in zip(p[leaves], q[leaves]):
+            left.append(np.repeat(one.members[x], len(two.members[y])))
+            right.append(np.tile(two.members[y], len(one.members[x])))
         blocks += [(one.members[x], two.members[y]) for x, y in zip(p[whole], q[whole])]
         p, q = p[~leaves & ~whole], q[~leaves & ~whole]
         first = (n1[p] > 0) & ((n2[q] == 0) | (r1[p] >= r2[q]))
@@ -110,7 +113,8 @@ def dual(one: CoverTree, two: CoverTree, cosine: float = COSINE) -> tuple[list[t
         pa_, qa = split(p[first], q[first], n1, s1, k1)
         qb, pb = split(q[~first], p[~first], n2, s2, k2)
         p, q = np.concatenate((pa_, pb)), np.concatenate((qa, qb))
-    return blocks, np.concatenate(left), np.concatenate(right)
+    none = np.empty(0, np.int64)
+    return blocks, np.concatenate([none, *left]), np.concatenate([none, *right])
 
 
 def _unit(table: pa.Table, cosine: float) -> pa.Table:
