@@ -333,3 +333,13 @@ def test_surrogates_of_every_script_format_and_length(spark):
     assert all("԰" < c < "֊" for c in new[3][4:]) and set(new[11]) <= set("0123456789abcdef")
     a, b = new[12].split(", ")
     assert a.replace(" ", "") == b and [c.isspace() for c in a] == [c.isspace() for c in "DE89 3704 0044 0532 0130 00"]
+
+
+@pytest.mark.parametrize("counts", [[3_000_000, 2_000_000, 1_500_000, 5], [7] * 50, [9, 9, 9, 4, 4, 1], [], [1]])
+def test_most_frequent_words(spark, counts):
+    """Whatever the counts and ties, as many words as asked for, the greatest counts first and ties by key."""
+    words = spark.createDataFrame([((k * 0x9E3779B97F4A7C15) % 2**64 - 2**63, c) for k, c in enumerate(counts)], "w long, c long")
+    rows = [(r.c, r.w) for r in words.collect()]
+    for most in (1, 2, 4, 100):
+        want = sorted(rows, key=lambda r: (-r[0], r[1]))[:most]
+        assert sorted((r["c"], r["w"]) for r in katz._most_frequent(words, most)) == sorted(want)
