@@ -2,13 +2,11 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import new_path
+
 #: ASCII white space: the complement of the contracts' word class.
 WORD = r"[^\x20\x09-\x0D]+"
 SPACE = r"[\x20\x09-\x0D]+"
@@ -23,23 +21,10 @@ def words_of(text: str | None) -> list[bytes]:
     return [] if text is None else text.encode("utf-8", "replace").lower().split()
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share.  Only where none is named (tests) a temporary one is made."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named
-    own = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if own.isDefined():
-        return own.get()
-    made = tempfile.mkdtemp(prefix="checkpoints-")
-    spark.sparkContext.setCheckpointDir(made)
-    return made
-
-
 def materialise(df: DataFrame, *partition_by: str) -> DataFrame:
     """Write to the shared folder and read back: cuts lineage and survives lost executors."""
     spark = df.sparkSession
-    path = os.path.join(shared_folder(spark), f"table-{uuid.uuid4().hex}")
+    path = new_path(spark, "table")
     writer = df.write.mode("overwrite")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
     return spark.read.schema(df.schema).parquet(path)

@@ -172,6 +172,8 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, tile: int = TILE) -
     units = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).select(
         "label", "dim", F.least("tile", "other").alias("t1"), F.greatest("tile", "other").alias("t2"), "tile", "rep", "copies", "embedding"
     )
+    # Dealt by the pair of tiles: classes joined with their tiles' number may lie by label, and a grouping would leave a whole label in one task.
+    units = units.repartition("label", "dim", "t1", "t2")
     found = materialise(units.groupBy("label", "dim", "t1", "t2").applyInArrow(lambda t: _unit(t, cosine), "a long, b long, n long"))
     roots = components(found.filter("a <> b").select("a", "b"))
     links = found.groupBy("a").agg(F.sum("n").alias("n"))
