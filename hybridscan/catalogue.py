@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import collide, costs, geometry, metric, oracles, surface
+from . import collide, costs, experiment, geometry, metric, oracles, surface
 from .boxindex import index_for
 from .costs import CostParams
 from .estimators import ExtentShare, GridHistogram, MarginalHistogram, MeasuredShare, SampleShare, VolumeShare, meets
@@ -366,12 +366,15 @@ add("measure_selectivity", lambda s, d: s.createDataFrame([(x, collide.count_hit
 
 
 def _w7(spark, sf):
-    index, rows = index_for(spark, sf, "eventval2d"), []
-    grid, marginal = GridHistogram(index), MarginalHistogram(index)
-    for x in (0.4, 0.6, 0.8):
-        q = query_box("eventval2d", x)
-        rows += [(x, name, _counts(index, q, collide.THIRD, estimator=e)[4]) for name, e in (("volume", VolumeShare()), ("extent", ExtentShare()), ("grid", grid), ("marginal", marginal), ("truth", MeasuredShare()))]
-    return spark.createDataFrame(rows, "share double, estimator string, modelled double")
+    rows = []
+    for layout in ("eventval2d", "vec3d"):
+        index = index_for(spark, sf, layout)
+        grid, marginal, p = GridHistogram(index), MarginalHistogram(index), CostParams(index.fan, index.fan)
+        for x in (0.4, 0.6, 0.8):
+            q = query_box(layout, x)
+            for rule_name, rule in (("third", collide.THIRD), ("statistics", costs.rule_stats(p))):
+                rows += [(layout, x, name, rule_name, _counts(index, q, rule, estimator=e)[4]) for name, e in (("volume", VolumeShare()), ("extent", ExtentShare()), ("grid", grid), ("marginal", marginal), ("truth", MeasuredShare()))]
+    return spark.createDataFrame(rows, "layout string, share double, estimator string, rule string, modelled double")
 
 
 add("w7_skewed", _w7)
@@ -397,24 +400,68 @@ def _balls(spark, sf):
     return _BALLS[key]
 
 
-def _vectors(spark, sf):
-    return [(r[0], r[1]) for r in table(spark, sf, "embeddings").filter("vec_id < 5").orderBy("vec_id").select("vec_id", "embedding").collect()]
+def _every_fiftieth(spark, sf):
+    return table(spark, sf, "embeddings").filter("vec_id % 50 = 0").select(F.col("vec_id").alias("query_id"), "embedding")
 
 
-def _each(spark, sf, run):
-    out = None
-    for k, v in _vectors(spark, sf):
-        found = run(_balls(spark, sf), v).select(F.lit(k).cast("long").alias("query_id"), "vec_id", F.round("distance", 5).alias("distance"))
-        out = found if out is None else out.union(found)
-    return out
+def _rounded(found):
+    return found.select("query_id", "vec_id", F.round("distance", 5).alias("distance"))
 
 
 _D = "sqrt(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda p: (p[1]::DOUBLE - p[2]::DOUBLE) * (p[1]::DOUBLE - p[2]::DOUBLE))))"
-_DISTS = f"SELECT a.vec_id AS query_id, b.vec_id, {_D} AS distance FROM (SELECT * FROM embeddings WHERE vec_id < 5) a, embeddings b"
-add("ball_range_hits", lambda s, d: _each(s, d, lambda i, v: metric.ball_range(i, v, 1.25)), f"SELECT query_id, vec_id, round(distance, 5) AS distance FROM ({_DISTS}) WHERE distance <= 1.25e0")
+_DISTS = f"SELECT a.vec_id AS query_id, b.vec_id, {_D} AS distance FROM (SELECT * FROM embeddings WHERE vec_id % 50 = 0) a, embeddings b"
+
+
+def _quantile(spark, sf, share):
+    """The radius: a quantile of the distances to vector 0."""
+    rows = table(spark, sf, "embeddings")
+    zero = rows.filter("vec_id = 0").first()["embedding"]
+    return rows.select(metric.distance(F.lit([float(x) for x in zero]), F.col("embedding")).alias("distance")).agg(F.expr(f"percentile_disc({share}) WITHIN GROUP (ORDER BY distance)")).first()[0]
+
+
+for _share in (0.01, 0.05, 0.25):
+    add("ball_range_hits" + ("" if _share == 0.05 else f"_q{round(100 * _share)}"), lambda s, d, x=_share: _rounded(metric.ball_batch(_balls(s, d), _every_fiftieth(s, d), _quantile(s, d, x))),
+        f"WITH d AS MATERIALIZED ({_DISTS}), eps AS (SELECT quantile_disc(distance, {_share}) AS e FROM d WHERE query_id = 0) SELECT query_id, vec_id, round(distance, 5) AS distance FROM d, eps WHERE distance <= e")
 for _k in (1, 10, 50):
-    add(f"knn_vectors_{_k}", lambda s, d, k=_k: _each(s, d, lambda i, v: metric.knn(i, v, k)), f"SELECT query_id, vec_id, round(distance, 5) AS distance FROM ({_DISTS}) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY distance, vec_id) <= {_k}")
+    add(f"knn_vectors_{_k}", lambda s, d, k=_k: _rounded(metric.knn_batch(_balls(s, d), _every_fiftieth(s, d), k)), f"SELECT query_id, vec_id, round(distance, 5) AS distance FROM ({_DISTS}) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY distance, vec_id) <= {_k}")
 QUERIES["knn_vectors"], ORACLES["knn_vectors"] = QUERIES["knn_vectors_10"], ORACLES["knn_vectors_10"]
 
+
+# Nearest objects of a box index, point queries, set operations on boxes, times.
+_SPOT = (1200.0, 250000.0)
+_SPOT_GAP = [f"greatest(0e0, {oracles.number(p)} - {d}_hi, {d}_lo - {oracles.number(p)})" for p, d in zip(_SPOT, "xy")]
+for _k in (1, 10, 50):
+    add(f"knn_boxes_{_k}", lambda s, d, k=_k: collide.nearest(index_for(s, d, "order2d"), _SPOT, k).select("obj_id", F.round("distance", 5).alias("distance")), f"SELECT obj_id, round(distance, 5) AS distance FROM (SELECT obj_id, sqrt({' + '.join(f'{g} * {g}' for g in _SPOT_GAP)}) AS distance FROM ({LAYOUTS['order2d'].sql})) ORDER BY distance, obj_id LIMIT {_k}")
+POINTS = [Box(tuple((c, c) for c in centre)) for centre in [[lo + (hi - lo) * x for (lo, hi), x in zip(LAYOUTS["line3d"].domain, at)] for at in [(x, y, 0.5) for x in (0.2, 0.3, 0.5) for y in (0.3, 0.5, 0.7)]]]
+
+
+def _points(spark, sf):
+    found = None
+    for k, q in enumerate(POINTS):
+        hits = collide.hybrid(index_for(spark, sf, "line3d"), q).select(F.lit(k).alias("point"), "obj_id")
+        found = hits if found is None else found.unionAll(hits)
+    return found
+
+
+add("w3_points", _points, " UNION ALL ".join(f"SELECT {k}::INT AS point, obj_id FROM ({oracles.hits('line3d', q)})" for k, q in enumerate(POINTS)))
+add("w3_point_reads", *_sweep("line3d", [_tau_case(1 / 3, q, k) for k, q in enumerate(POINTS)]))
+
+
+def _box_sets(spark, sf):
+    shape = LAYOUTS["cust2d"]
+    q, b = query_box("cust2d").column(shape.dims), F.col("box")
+    made = {"joined": geometry.box_union(q, b, shape.dims), "common": geometry.box_intersection(q, b, shape.dims), "wide": geometry.box_expand(b, 2.5, shape.dims)}
+    centre = geometry.box_center(b, shape.dims)
+    return shape.objects(spark, sf).select("obj_id", *[c[f"{d}_{e}"].alias(f"{n}_{d}_{e}") for n, c in made.items() for d in shape.dims for e in ("lo", "hi")], *[centre[k].alias(f"centre_{d}") for k, d in enumerate(shape.dims)])
+
+
+_QB, _QM = oracles.box_of("cust2d", query_box("cust2d")), oracles.meet("cust2d", query_box("cust2d"))
+_END = {"lo": ("least", "greatest", "-"), "hi": ("greatest", "least", "+")}
+add("geom_union_intersection_center_enlarge", _box_sets, "SELECT obj_id, " + ", ".join([
+    *[f"{_END[e][0]}({_QB[f'{d}_{e}']}, {d}_{e}) AS joined_{d}_{e}" for d in "xy" for e in ("lo", "hi")], *[f"CASE WHEN {_QM} THEN {_END[e][1]}({_QB[f'{d}_{e}']}, {d}_{e}) END AS common_{d}_{e}" for d in "xy" for e in ("lo", "hi")],
+    *[f"{d}_{e} {_END[e][2]} 2.5e0 AS wide_{d}_{e}" for d in "xy" for e in ("lo", "hi")], *[f"({d}_lo + {d}_hi) / 2 AS centre_{d}" for d in "xy"]]) + f" FROM ({LAYOUTS['cust2d'].sql})")
+add("measure_response_times", lambda s, d: s.createDataFrame(experiment.response_times(index_for(s, d, "line3d"), {f"{x:g}": query_box("line3d", x) for x in (0.02, 0.4, 1.0)}, 1), experiment.SCHEMA))
+add("measure_overhead", lambda s, d: QUERIES["measure_response_times"](s, d).filter("method <> 'scan'").select("box", "method", (F.col("planning") / F.col("seconds")).alias("share")))
+
 QUERIES |= sqltwins.QUERIES | streams.QUERIES | surface.QUERIES
 ORACLES |= sqltwins.ORACLES | streams.ORACLES | surface.ORACLES

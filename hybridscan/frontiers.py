@@ -20,6 +20,7 @@ from .costs import CostParams
 from .estimators import MeasuredShare, VolumeShare
 from .geometry import Box
 from .packing import _div, global_order
+from .session import ship
 from .storage import written
 
 _SAID = ["query_id", "q", "page_lev", "pos", "page_id", "n_obj", "covered"]
@@ -37,6 +38,7 @@ class _Held:
 
 def _by_arrays(frontier: DataFrame, index, estimator) -> DataFrame:
     """sigma by an estimator that works on arrays; what it has gathered travels with it and is of a fixed size."""
+    ship(frontier.sparkSession)
     alone = copy.copy(estimator)
     if hasattr(alone, "index"):
         alone.index = None

@@ -16,7 +16,9 @@ def shared_folder(spark: SparkSession) -> str:
     own = spark.sparkContext._jsc.sc().getCheckpointDir()
     if own.isDefined():
         return own.get()
-    made = tempfile.mkdtemp(prefix="checkpoints-")  # local tests only: nothing names a folder
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    made = tempfile.mkdtemp(prefix="checkpoints-")  # one machine, and nothing names a folder
     spark.sparkContext.setCheckpointDir(made)
     return made
 

@@ -163,7 +163,7 @@ def test_entry_and_catalogue(spark):
 def test_oracles_of_a_few(spark, duck):
     from hybridscan.catalogue import ORACLES, QUERIES
 
-    for name in ("hybrid_plan_spans", "hybrid_plan_pages", "index_preorder_ranges_cust2d", "w1_sweep", "measure_false_hits", "knn_vectors_10", "stream_standing", "agg_cube"):
+    for name in ("hybrid_plan_spans", "hybrid_plan_pages", "index_preorder_ranges_cust2d", "w1_sweep", "measure_false_hits", "knn_vectors_10", "ball_range_hits_q1", "knn_boxes_10", "w3_points", "w3_point_reads", "geom_union_intersection_center_enlarge", "batch_hits", "stream_standing", "agg_cube"):
         frame = QUERIES[name](spark, SF)
         columns = sorted(frame.columns)
         rows = duck.execute(ORACLES[name])
