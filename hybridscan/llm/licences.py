@@ -22,6 +22,7 @@ from pyspark.sql import functions as F
 UNKNOWN = "unknown"
 BUCKETS = 1 << 14
 SAMPLE = 2000
+EXAMPLE = 400
 REMEMBERED = 200_000
 CONFIDENT = 0.5
 COVERED = 0.6
@@ -171,20 +172,22 @@ def train(background: list[str], steps: int = 250) -> Classifier:
 
 
 def learn(docs: DataFrame, sample: int = SAMPLE) -> Classifier:
-    """The unknown class's examples: the first paragraph without a licence word of ``sample`` documents, by least hash of the id."""
+    """The unknown class's examples: of ``sample`` documents, by least hash of the id, the first EXAMPLE characters of the first line without a licence word."""
     lines = docs.filter(F.col("text").isNotNull()).select(F.xxhash64("doc_id").alias("h"), F.try_element_at(F.filter(F.split("text", "\n"), lambda x: (F.length(x) > 40) & ~x.rlike(ANCHOR)), F.lit(1)).alias("line"))
     # Hashes are uniform: a threshold takes about twice the sample, so that tasks don't each send a whole one.
     n = docs.count()
     near = lines.filter((F.col("h").cast("double") / F.lit(2.0**64) + 0.5) <= min(1.0, (2.0 * sample + 64) / max(1, n)))
-    rows = near.filter("line is not null").select("h", F.substring("line", 1, 400).alias("line")).orderBy("h", "line").limit(sample).collect()
+    rows = near.filter("line is not null").select("h", F.substring("line", 1, EXAMPLE).alias("line")).orderBy("h", "line").limit(sample).collect()
     return train([r["line"] for r in rows])
 
 
 def notices(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
-    """(doc_id, paragraph, family, probability, coverage, confirmed) for each paragraph told from ordinary text.
+    """(doc_id, paragraph, family, probability, coverage, confirmed): every family that a paragraph is told to have.
 
-    Paragraphs are the lines of whole texts, counted from 0.  Null and empty texts, and texts
-    without notices, give no rows; repeated rows give theirs each.
+    Paragraphs are runs of lines between blank ones.  Each line is judged, and so is the whole run, for notices wrapped
+    over lines; anything longer than 40 words in windows of 40, one each 20 words.  Of a paragraph and family the window
+    that covers most of a notice counts (then the likelier, then the earlier); ``paragraph`` is the line it begins in, from 0.
+    Null and empty texts, and texts without notices, give no rows; repeated rows give theirs each.
     """
     model = classifier or learn(docs)
     known = len(model.families) - 1
@@ -192,29 +195,37 @@ def notices(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out, lines, windows, owners = [], [], [], []
+            out, windows, owners = [], [], []
 
             def settle():
-                """A paragraph counts by its first window that is told from ordinary text."""
-                told, settled = {}, model.judge(windows)
-                for owner, part, family, probability in zip(owners, windows, *settled):
-                    if family != known and probability >= CONFIDENT and owner not in told:
-                        share = model.covered(part, family)
-                        told[owner] = (*lines[owner], model.families[family], float(probability), share, share >= COVERED)
-                out.extend(told.values())
-                for held in (lines, windows, owners):
-                    held.clear()
-
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                for at, line in enumerate((text.as_py() or "").split("\n")):
-                    words = tokens(line)
-                    # An n-gram outside the notices' words can only speak for ordinary text.
-                    if len(strong.intersection(words)) < min(2, len(words)) or not words:
+                told: dict[tuple, tuple] = {}
+                for (doc, run, at), part, family, probability in zip(owners, windows, *model.judge(windows)):
+                    if family != known and probability >= CONFIDENT:
+                        rank = (model.covered(part, family), float(probability), -at)
+                        told[doc, run, family] = max(told.get((doc, run, family), rank), rank)
+                for (doc, _, family), (share, probability, at) in told.items():
+                    out.append((doc[1], -at, model.families[family], probability, share, share >= COVERED))
+                windows.clear()
+                owners.clear()
+
+            def put(doc, run: int, words: list[str], lines: list[int]):
+                # An n-gram outside the notices' words can only speak for ordinary text.
+                if words and len(strong.intersection(words)) >= min(2, len(words)):
+                    for k, part in enumerate(_windows(words)):
+                        windows.append(part)
+                        owners.append((doc, run, lines[min(20 * k, len(lines) - 1)]))
+
+            for row, (doc, text) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1))):
+                held: list[tuple[int, list[str]]] = []
+                for at, line in enumerate([*(text.as_py() or "").split("\n"), ""]):
+                    if line and not line.isspace():
+                        held.append((at, tokens(line)))
                         continue
-                    parts = _windows(words)
-                    windows += parts
-                    owners += [len(lines)] * len(parts)
-                    lines.append((doc, at))
+                    for k, words in held:
+                        put((row, doc), at, words, [k])
+                    if len(held) > 1:
+                        put((row, doc), at, [w for _, words in held for w in words], [k for k, words in held for _ in words])
+                    held = []
                     if len(windows) >= 4096:
                         settle()
             settle()

@@ -343,3 +343,24 @@ def test_most_frequent_words(spark, counts):
     for most in (1, 2, 4, 100):
         want = sorted(rows, key=lambda r: (-r[0], r[1]))[:most]
         assert sorted((r["c"], r["w"]) for r in katz._most_frequent(words, most)) == sorted(want)
+
+
+def test_licences_in_windows_and_over_lines(spark):
+    """Every family of a line; the best covered window counts; a notice wrapped over lines is one; each paragraph its own."""
+    model = licences.train(["the weather was fine and nothing happened that day", "a list of words about gardens and rivers"] * 20)
+    apache, mit = licences.NOTICES["apache-2.0"][1], licences.NOTICES["mit"][2]
+    plain = "gardens and rivers of the weather "
+    texts = [
+        plain * 8 + "Licensed under the Apache License, Version 2.0. " + plain * 8 + "Released under the MIT License. " + plain * 8,
+        plain * 4 + "and some more " + mit + " " + plain * 3,
+        apache.replace(" you may", "\nyou may").replace(" in compliance", "\nin compliance"),
+        "Released under the MIT License.\n\nReleased under the MIT License.",
+    ]
+    found = {k: [] for k in range(4)}
+    for r in licences.notices(docs(spark, list(enumerate(texts))), model).collect():
+        if r.confirmed:
+            found[r.doc_id].append((r.family, r.paragraph, r.coverage))
+    assert {f for f, _, _ in found[0]} == {"apache-2.0", "mit"}
+    assert [(f, n) for f, n, _ in found[1]] == [("mit", 0)] and found[1][0][2] > 0.9
+    assert [(f, n) for f, n, _ in found[2]] == [("apache-2.0", 0)] and found[2][0][2] > 0.9
+    assert sorted(found[3]) == [("mit", 0, 1.0), ("mit", 2, 1.0)]
