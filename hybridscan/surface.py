@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+from dataclasses import replace
 
 import pandas as pd
 import pyarrow as pa
@@ -228,7 +229,8 @@ add("stream_index_append", _stream_append, f"{_CUST} UNION ALL SELECT obj_id + 1
 def _files(spark, sf):
     """Files a hybrid's leaf read has rows in, of all, with their bytes."""
     index = index_for(spark, sf, "line3d")
-    count = lambda rows, kind: rows.select("_metadata.file_path", "_metadata.file_size").distinct().agg(F.lit(kind).alias("rows_of"), F.count("*").alias("files"), F.coalesce(F.sum("file_size"), F.lit(0)).alias("bytes"))
+    index = replace(index, leaves=index.leaves.select("*", "_metadata.file_path", "_metadata.file_size"))
+    count = lambda rows, kind: rows.select("file_path", "file_size").distinct().agg(F.lit(kind).alias("rows_of"), F.count("*").alias("files"), F.coalesce(F.sum("file_size"), F.lit(0)).alias("bytes"))
     return count(collide.read_pages(index, collide.plan(index, BOX).read_ranges()), "plan").union(count(index.leaves, "index"))
 
 

@@ -199,3 +199,10 @@ def test_calibration_and_partitioned_sink(spark):
     assert p.fan == p.epp == pytest.approx(index.n / index.pages[0]) and p.hb >= 0 and p.kcpu >= 0
     sunk = {r.page_lev: (r.n, r.pages) for r in surface.QUERIES["sink_partitioned"](spark, SF).collect()}
     assert sunk == {k: (index.pages[k - 1] if k else index.n, index.pages[k]) for k in range(index.levels)}
+
+
+def test_files_read(spark):
+    from hybridscan import surface
+
+    rows = {r.rows_of: r for r in surface.QUERIES["measure_files"](spark, SF).collect()}
+    assert 0 < rows["plan"].files <= rows["index"].files and rows["plan"].bytes <= rows["index"].bytes
