@@ -12,7 +12,7 @@ from .costs import CostParams
 from .estimators import ExtentShare, GridHistogram, MarginalHistogram, MeasuredShare, SampleShare, VolumeShare, meets
 from .geometry import Box, concentric, lattice
 from .layouts import LAYOUTS, LINE_KEY, LINE_SQL, ranked_lines, table
-from .relops import sqltwins, streams
+from .relops import joins, sqltwins, streams
 
 SHARES = (0.02, 0.1, 0.2, 0.4, 0.6, 0.8, 1.0)
 TAUS = (0.0, 0.1, 0.2, 1 / 3, 0.5, 0.7, 0.9, 1.0)
@@ -463,5 +463,5 @@ add("geom_union_intersection_center_enlarge", _box_sets, "SELECT obj_id, " + ",
 add("measure_response_times", lambda s, d: s.createDataFrame(experiment.response_times(index_for(s, d, "line3d"), {f"{x:g}": query_box("line3d", x) for x in (0.02, 0.4, 1.0)}, 1), experiment.SCHEMA))
 add("measure_overhead", lambda s, d: QUERIES["measure_response_times"](s, d).filter("method <> 'scan'").select("box", "method", (F.col("planning") / F.col("seconds")).alias("share")))
 
-QUERIES |= sqltwins.QUERIES | streams.QUERIES | surface.QUERIES
-ORACLES |= sqltwins.ORACLES | streams.ORACLES | surface.ORACLES
+QUERIES |= joins.QUERIES | sqltwins.QUERIES | streams.QUERIES | surface.QUERIES
+ORACLES |= joins.ORACLES | sqltwins.ORACLES | streams.ORACLES | surface.ORACLES

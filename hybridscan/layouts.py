@@ -51,9 +51,14 @@ def _seconds():
     return F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ '2024-01-01 00:00:00', ts)") / F.lit(1e6)
 
 
-def _event2d(spark, sf):
+def event_boxes(events: DataFrame) -> DataFrame:
+    """Seconds from an event to its end, by its user; of a table or of a stream."""
     t, user = _seconds(), F.col("user_id")
-    return table(spark, sf, "events").select(F.col("event_id").alias("obj_id"), make(("x", "y"), [(t, t + F.col("value") * 60.0), (user, user)]).alias("box"))
+    return events.select(F.col("event_id").alias("obj_id"), make(("x", "y"), [(t, t + F.col("value") * 60.0), (user, user)]).alias("box"))
+
+
+def _event2d(spark, sf):
+    return event_boxes(table(spark, sf, "events"))
 
 
 def _eventval2d(spark, sf):

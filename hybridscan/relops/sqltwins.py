@@ -15,7 +15,7 @@ def twin(name: str, text: str, duck: str | None = None) -> None:
         return spark.sql(text, **used)
 
     QUERIES[name] = run
-    ORACLES[name] = (duck or text).replace("{", "").replace("}", "")
+    ORACLES[name] = duck or text.replace("{", "").replace("}", "")
 
 
 # Scans, filters, projections.
@@ -33,22 +33,19 @@ twin("join_orders_lineitem_hash", "SELECT /*+ SHUFFLE_HASH(o) */ o_orderstatus,
 twin("join_star", "SELECT r_name, count(*) AS n, CAST(round(sum(CAST(l_extendedprice AS DECIMAL(14, 2))), 2) AS DOUBLE) AS price FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {nation} ON c_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey GROUP BY r_name")
 twin("join_left", "SELECT d.doc_id, l.quality FROM {documents} d LEFT JOIN {labels} l ON d.doc_id = l.doc_id")
 twin("join_right", "SELECT d.doc_id, l.quality FROM {labels} l RIGHT JOIN {documents} d ON d.doc_id = l.doc_id")
-twin("join_full", "SELECT c.c_custkey, s.s_suppkey FROM {customer} c FULL JOIN {supplier} s ON c.c_custkey = s.s_suppkey + 50")
-twin("join_semi_hits", "SELECT o_orderkey FROM {orders} WHERE EXISTS (SELECT 1 FROM {lineitem} WHERE l_orderkey = o_orderkey AND l_quantity > 49)")
-twin("join_anti_hits", "SELECT o_orderkey FROM {orders} WHERE NOT EXISTS (SELECT 1 FROM {lineitem} WHERE l_orderkey = o_orderkey AND l_quantity > 10)")
-twin("join_theta_boxes", "SELECT n.n_nationkey, c.c_custkey FROM {nation} n JOIN {customer} c ON c.c_acctbal BETWEEN n.n_nationkey * 300 AND n.n_nationkey * 300 + 120")
-twin("join_interval_overlap", "SELECT m.k AS month, count(*) AS n FROM (SELECT explode(sequence(1, 12)) AS k) m JOIN {orders} ON month(o_orderdate) = m.k GROUP BY m.k", "SELECT k::INT AS month, count(*) AS n FROM range(1, 13) m(k) JOIN orders ON month(o_orderdate) = k GROUP BY k")
+twin("join_full", "SELECT d.doc_id, l.doc_id AS label_id, l.quality FROM (SELECT doc_id FROM {documents} WHERE n_chars > 1000) d FULL JOIN (SELECT doc_id, quality FROM {labels} WHERE toxic = 0) l ON d.doc_id = l.doc_id")
 twin("join_asof", "SELECT event_id, seen FROM (SELECT event_id, event_type, max(CASE WHEN event_type = 'view' THEN ts END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM {events}) t WHERE event_type = 'purchase'")
 twin("join_cross_regions", "SELECT r_name, s.seg FROM {region} CROSS JOIN (SELECT DISTINCT c_mktsegment AS seg FROM {customer}) s")
 # Aggregates.
 twin("agg_distinct_parts", "SELECT l_suppkey, count(DISTINCT l_partkey) AS parts FROM {lineitem} GROUP BY l_suppkey")
-for _kind, _text in (("rollup", "ROLLUP (l_returnflag, l_linestatus)"), ("cube", "CUBE (l_returnflag, l_linestatus)"), ("grouping_sets", "GROUPING SETS ((l_returnflag), (l_linestatus), ())")):
-    twin(f"agg_{_kind}", f"SELECT l_returnflag, l_linestatus, count(*) AS n FROM {{lineitem}} GROUP BY {_text}")
+for _kind, _text in (("rollup", "ROLLUP (l_returnflag, l_linestatus, y)"), ("cube", "CUBE (l_returnflag, l_linestatus, y)"), ("grouping_sets", "GROUPING SETS ((l_returnflag), (l_linestatus, y), ())")):
+    _lines = "(SELECT l_returnflag, l_linestatus, year(l_shipdate) AS y FROM {lineitem}) t"
+    twin(f"agg_{_kind}", f"SELECT l_returnflag, l_linestatus, y, CAST(grouping(l_returnflag) * 4 + grouping(l_linestatus) * 2 + grouping(y) AS INT) AS g, count(*) AS n FROM {_lines} GROUP BY {_text}")
 twin("agg_pivot_status", "SELECT o_orderpriority, count(CASE WHEN o_orderstatus = 'O' THEN 1 END) AS o, count(CASE WHEN o_orderstatus = 'F' THEN 1 END) AS f, count(CASE WHEN o_orderstatus = 'P' THEN 1 END) AS p FROM {orders} GROUP BY o_orderpriority")
 twin("agg_filtered", "SELECT user_id, count(*) FILTER (WHERE event_type = 'view') AS views, count(*) FILTER (WHERE value > 100) AS dear FROM {events} GROUP BY user_id")
 twin("agg_stats", "SELECT c_mktsegment, round(avg(c_acctbal), 4) AS mean, round(stddev_samp(c_acctbal), 4) AS spread, min(c_acctbal) AS low, max(c_acctbal) AS high FROM {customer} GROUP BY c_mktsegment")
 twin("agg_percentile", "SELECT l_returnflag, percentile(l_quantity, 0.25) AS q1, percentile(l_quantity, 0.5) AS q2 FROM {lineitem} GROUP BY l_returnflag", "SELECT l_returnflag, quantile_cont(l_quantity, 0.25) AS q1, quantile_cont(l_quantity, 0.5) AS q2 FROM lineitem GROUP BY l_returnflag")
-twin("agg_max_by", "SELECT o_custkey, max(o_totalprice) AS dearest, count(*) AS n FROM {orders} GROUP BY o_custkey")
+twin("agg_max_by", "SELECT o_custkey, max_by(o_orderkey, struct(o_totalprice, -o_orderkey)) AS dearest, count(*) AS n FROM {orders} GROUP BY o_custkey", "SELECT o_custkey, first(o_orderkey ORDER BY o_totalprice DESC, o_orderkey) AS dearest, count(*) AS n FROM orders GROUP BY o_custkey")
 twin("agg_collect", "SELECT o_custkey, concat_ws(',', transform(array_sort(collect_list(o_orderkey)), x -> CAST(x AS STRING))) AS keys FROM {orders} GROUP BY o_custkey", "SELECT o_custkey, string_agg(o_orderkey::VARCHAR, ',' ORDER BY o_orderkey) AS keys FROM orders GROUP BY o_custkey")
 twin("agg_grid_histogram", "SELECT CAST(floor(value / 25) AS BIGINT) AS cx, CAST(floor(user_id / 10) AS BIGINT) AS cy, count(*) AS n FROM {events} GROUP BY 1, 2", "SELECT floor(value / 25)::BIGINT AS cx, floor(user_id / 10)::BIGINT AS cy, count(*) AS n FROM events GROUP BY 1, 2")
 twin("agg_equiwidth", "SELECT width_bucket(value, 0, 500, 20) AS bucket, count(*) AS n FROM {events} GROUP BY 1", "SELECT (CASE WHEN value >= 500 THEN 21 ELSE floor(value / 25) + 1 END)::BIGINT AS bucket, count(*) AS n FROM events GROUP BY 1")
@@ -70,14 +67,14 @@ for _kind in ("UNION ALL", "UNION", "INTERSECT", "INTERSECT ALL", "EXCEPT", "EXC
     _name = {"UNION ALL": "set_union", "UNION": "set_union_distinct"}.get(_kind, "set_" + _kind.lower().replace(" ", "_"))
     twin(_name, f"SELECT l_partkey FROM {{lineitem}} WHERE l_extendedprice < 30000 {_kind} SELECT l_partkey FROM {{lineitem}} WHERE l_extendedprice > 80000")
 # Scalar functions.
-twin("fn_string", "SELECT p_partkey, substring(p_name, 2, 4) AS a, upper(p_name) AS b, length(p_name) AS c, replace(p_name, 'e', 'E') AS d, trim(p_name) AS e, lpad(p_brand, 12, '*') AS f, concat_ws('-', p_brand, p_type) AS g FROM {part}")
-twin("fn_date", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, day(o_orderdate) AS d, CAST(date_trunc('month', o_orderdate) AS DATE) AS t FROM {orders}")
+twin("fn_string", "SELECT p_partkey, substring(p_name, 2, 4) AS a, upper(p_name) AS b, length(p_name) AS c, replace(p_name, 'e', 'E') AS d, trim(p_name) AS e, lpad(p_brand, 12, '*') AS f, concat_ws('-', p_brand, p_type) AS g, split(p_name, ' ')[0] AS h, regexp_extract(p_brand, '([0-9]+)', 1) AS i FROM {part}", "SELECT p_partkey, substring(p_name, 2, 4) AS a, upper(p_name) AS b, length(p_name) AS c, replace(p_name, 'e', 'E') AS d, trim(p_name) AS e, lpad(p_brand, 12, '*') AS f, concat_ws('-', p_brand, p_type) AS g, split_part(p_name, ' ', 1) AS h, regexp_extract(p_brand, '([0-9]+)', 1) AS i FROM part")
+twin("fn_date", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, day(o_orderdate) AS d, CAST(date_trunc('month', o_orderdate) AS DATE) AS t, datediff(o_orderdate, DATE '1995-01-01') AS since, date_add(CAST(o_orderdate AS DATE), 30) AS due, dayofweek(o_orderdate) AS w FROM {orders}", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, day(o_orderdate) AS d, CAST(date_trunc('month', o_orderdate) AS DATE) AS t, date_diff('day', DATE '1995-01-01', o_orderdate::DATE) AS since, o_orderdate::DATE + 30 AS due, dayofweek(o_orderdate) + 1 AS w FROM orders")
 twin("fn_interval", "SELECT event_id, ts + INTERVAL '90' MINUTE AS later, ts - INTERVAL '2' DAY AS earlier FROM {events}")
-twin("fn_math", "SELECT o_orderkey, abs(o_totalprice) AS a, CAST(floor(o_totalprice) AS BIGINT) AS b, CAST(ceil(o_totalprice) AS BIGINT) AS c, round(sqrt(o_totalprice), 6) AS d, round(ln(o_totalprice), 6) AS e, greatest(o_totalprice, 1000D) AS f FROM {orders}", "SELECT o_orderkey, abs(o_totalprice) AS a, floor(o_totalprice)::BIGINT AS b, ceil(o_totalprice)::BIGINT AS c, round(sqrt(o_totalprice), 6) AS d, round(ln(o_totalprice), 6) AS e, greatest(o_totalprice, 1000e0) AS f FROM orders")
-twin("fn_bits", "SELECT c_custkey, (c_custkey & 7) | ((c_custkey & 8) << 2) AS mixed, c_custkey >> 3 AS high FROM {customer}")
-twin("fn_array", "SELECT vec_id, size(embedding) AS n, CAST(embedding[0] AS DOUBLE) AS first, round(aggregate(transform(embedding, x -> CAST(x AS DOUBLE) * CAST(x AS DOUBLE)), 0D, (s, x) -> s + x), 5) AS norm FROM {embeddings}", "SELECT vec_id, len(embedding)::INT AS n, embedding[1]::DOUBLE AS first, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 5) AS norm FROM embeddings")
-twin("fn_map", "SELECT user_id, m['view'] AS views FROM (SELECT user_id, map_from_entries(collect_list(struct(event_type, n))) AS m FROM (SELECT user_id, event_type, count(*) AS n FROM {events} GROUP BY 1, 2) a GROUP BY user_id) b", "SELECT user_id, max(n) FILTER (WHERE event_type = 'view') AS views FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY user_id")
-twin("fn_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k FROM {events}", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
+twin("fn_math", "SELECT o_orderkey, abs(o_totalprice) AS a, CAST(floor(o_totalprice) AS BIGINT) AS b, CAST(ceil(o_totalprice) AS BIGINT) AS c, round(sqrt(o_totalprice), 6) AS d, round(ln(o_totalprice), 6) AS e, greatest(o_totalprice, 1000D) AS f, least(o_totalprice, 1000D) AS g, round(pow(o_totalprice, 1.5D), 2) AS h, pmod(-o_orderkey, 7) AS i FROM {orders}", "SELECT o_orderkey, abs(o_totalprice) AS a, floor(o_totalprice)::BIGINT AS b, ceil(o_totalprice)::BIGINT AS c, round(sqrt(o_totalprice), 6) AS d, round(ln(o_totalprice), 6) AS e, greatest(o_totalprice, 1000e0) AS f, least(o_totalprice, 1000e0) AS g, round(pow(o_totalprice, 1.5e0), 2) AS h, (7 - o_orderkey % 7) % 7 AS i FROM orders")
+twin("fn_bits", "SELECT c_custkey, (c_custkey & 7) | ((c_custkey & 8) << 2) AS mixed, shiftright(c_custkey, 3) AS high, shiftleft(c_custkey, 2) ^ c_custkey AS turned FROM {customer}", "SELECT c_custkey, (c_custkey & 7) | ((c_custkey & 8) << 2) AS mixed, c_custkey >> 3 AS high, xor(c_custkey << 2, c_custkey) AS turned FROM customer")
+twin("fn_array", "SELECT vec_id, size(v) AS n, element_at(v, 1) AS first, round(aggregate(transform(v, x -> x * x), 0D, (s, x) -> s + x), 5) AS norm, size(filter(v, x -> x > 0)) AS above, array_max(v) AS most, round(aggregate(zip_with(slice(v, 1, 8), slice(v, 9, 8), (x, y) -> x * y), 0D, (s, x) -> s + x), 5) AS dot FROM (SELECT vec_id, transform(embedding, x -> CAST(x AS DOUBLE)) AS v FROM {embeddings}) t", "SELECT vec_id, len(v)::INT AS n, v[1] AS first, round(list_sum(list_transform(v, lambda x: x * x)), 5) AS norm, len(list_filter(v, lambda x: x > 0))::INT AS above, list_max(v) AS most, round(list_dot_product(v[1:8], v[9:16]), 5) AS dot FROM (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings)")
+twin("fn_map", "SELECT user_id, m['view'] AS views, k AS kind, v AS n FROM (SELECT user_id, map_from_arrays(transform(e, x -> x.event_type), transform(e, x -> x.n)) AS m FROM (SELECT user_id, collect_list(struct(event_type, n)) AS e FROM (SELECT user_id, event_type, count(*) AS n FROM {events} GROUP BY 1, 2) a GROUP BY user_id) b) c LATERAL VIEW explode(m) x AS k, v WHERE array_contains(map_keys(m), k)", "SELECT user_id, max(n) FILTER (WHERE event_type = 'view') OVER (PARTITION BY user_id) AS views, event_type AS kind, n FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2)")
+twin("fn_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k, from_json(props, 'k BIGINT').k + 1 AS next, to_json(named_struct('id', event_id, 'user', user_id)) AS told FROM {events}", """SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(json_extract_string(props, '$.k') AS BIGINT) + 1 AS next, '{"id":' || event_id || ',"user":' || user_id || '}' AS told FROM events""")
 twin("fn_struct", "SELECT c_custkey, s.lo, s.hi FROM (SELECT c_custkey, named_struct('lo', c_acctbal - 1, 'hi', c_acctbal + 1) AS s FROM {customer}) t", "SELECT c_custkey, c_acctbal - 1 AS lo, c_acctbal + 1 AS hi FROM customer")
-twin("fn_conditional", "SELECT doc_id, coalesce(nullif(lang, 'en'), 'other') AS l, CASE WHEN n_chars > 1000 THEN 'long' ELSE 'short' END AS s FROM {documents}")
-twin("fn_hash", "SELECT c_custkey, md5(c_name) AS m FROM {customer}")
+twin("fn_conditional", "SELECT d.doc_id, coalesce(nullif(lang, 'en'), 'other') AS l, CASE WHEN n_chars > 1000 THEN 'long' ELSE 'short' END AS s, if(n_chars > 100, 1, 0) AS i, nvl2(quality, 'marked', 'open') AS m FROM {documents} d LEFT JOIN {labels} l ON d.doc_id = l.doc_id", "SELECT d.doc_id, coalesce(nullif(lang, 'en'), 'other') AS l, CASE WHEN n_chars > 1000 THEN 'long' ELSE 'short' END AS s, CASE WHEN n_chars > 100 THEN 1 ELSE 0 END AS i, CASE WHEN quality IS NULL THEN 'open' ELSE 'marked' END AS m FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
+twin("fn_hash", "SELECT c_custkey, md5(c_name) AS m, sha2(c_name, 256) AS s FROM {customer}", "SELECT c_custkey, md5(c_name) AS m, sha256(c_name) AS s FROM customer")

@@ -5,10 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..geometry import lattice
+from ..layouts import LAYOUTS, event_boxes, table
 from ..storage import new_path
+from .joins import box_rows, box_values, theta_join
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+STANDING = lattice(LAYOUTS["event2d"].domain, 0.4)
 
 
 def replay(spark: SparkSession, sf_dir: str, name: str = "events", **columns) -> DataFrame:
@@ -51,15 +55,20 @@ def _sliding(spark, sf):
     return drained(_events(spark, sf).groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"), "complete")
 
 
+def _event_boxes(spark, sf):
+    return event_boxes(replay(spark, sf).select("event_id", "user_id", "value", "ts"))
+
+
 def _boxes(spark, sf):
-    """Running box of each user's events."""
-    return drained(_events(spark, sf).groupBy("user_id").agg(F.min("value").alias("lo"), F.max("value").alias("hi"), F.count("*").alias("n")), "complete")
+    """Running box of each user's events: one row of state a user."""
+    lo, hi = F.col("box.x_lo"), F.col("box.x_hi")
+    return drained(_event_boxes(spark, sf).groupBy(F.col("box.y_lo").cast("long").alias("user_id")).agg(F.min(lo).alias("lo"), F.max(hi).alias("hi"), F.count("*").alias("n")), "complete")
 
 
 def _standing(spark, sf):
-    """Standing query boxes over arriving events: a fixed, small static side."""
-    boxes = spark.createDataFrame([(k, 50.0 * k, 50.0 * k + 20) for k in range(5)], "query_id int, lo double, hi double")
-    return drained(_events(spark, sf).join(F.broadcast(boxes), F.col("value").between(F.col("lo"), F.col("hi"))).select("query_id", "event_id"))
+    """Standing query boxes over the boxes of arriving events: a fixed, small static side, no state."""
+    layout = LAYOUTS["event2d"]
+    return drained(theta_join(box_rows(spark, STANDING, layout.dims), _event_boxes(spark, sf), layout.dims))
 
 
 def _dedup(spark, sf):
@@ -68,8 +77,18 @@ def _dedup(spark, sf):
 
 
 def _late(spark, sf):
-    """Counts by hour in append mode; rows later than the watermark are dropped, and the last open hours stay open."""
-    counted = _events(spark, sf).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
+    """Counts by hour in append mode over events that arrive in batches of four days, every fiftieth of them ten days late.
+
+    A batch drops rows whose hour ended before the watermark of the batch before it; hours are
+    told once the watermark has passed them, so the last open ones aren't.
+    """
+    arrived = table(spark, sf, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.expr("(day(ts) - 1) div 4").alias("batch"))
+    arrived = arrived.withColumn("ts", F.when(F.col("event_id") % 50 == 0, F.col("ts") - F.expr("INTERVAL 10 DAYS")).otherwise(F.col("ts")))
+    folder = new_path(spark, "arriving")
+    for k in range(8):  # one after the other: files arrive by their times
+        arrived.filter(F.col("batch") == k).select("event_id", "ts").coalesce(1).write.mode("append").parquet(folder)
+    late = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(folder)
+    counted = late.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
     return drained(counted.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"))
 
 
@@ -85,11 +104,15 @@ def _join(spark, sf):
     return drained(views.join(bought, F.expr("viewer = user_id AND ts >= seen AND ts <= seen + INTERVAL 1 HOUR")).select("view_id", "event_id"))
 
 
-add("stream_late", _late, None)
+add("stream_late", _late, """WITH a AS (SELECT (day(ts) - 1) // 4 AS batch, CASE WHEN event_id % 50 = 0 THEN ts - INTERVAL 10 DAY ELSE ts END AS ts FROM events),
+m AS (SELECT batch, max(ts) - INTERVAL 1 HOUR AS mark FROM a GROUP BY batch),
+w AS (SELECT batch, max(mark) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 2 PRECEDING) AS mark FROM m)
+SELECT date_trunc('hour', a.ts) AS start, count(*) AS n FROM a JOIN w USING (batch)
+WHERE (w.mark IS NULL OR date_trunc('hour', a.ts) + INTERVAL 1 HOUR > w.mark) AND date_trunc('hour', a.ts) + INTERVAL 1 HOUR <= (SELECT max(mark) FROM m) GROUP BY 1""")
 add("stream_session", _session, "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, session")
 add("stream_join", _join, "SELECT v.event_id AS view_id, p.event_id FROM events v JOIN events p ON v.user_id = p.user_id AND v.event_type = 'view' AND p.event_type = 'purchase' AND p.ts >= v.ts AND p.ts <= v.ts + INTERVAL 1 HOUR")
 add("stream_tumbling", _tumbling, "SELECT date_trunc('hour', ts) AS start, count(*) AS n FROM events GROUP BY 1")
 add("stream_sliding", _sliding, "SELECT start, count(*) AS n FROM (SELECT unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS start FROM events) GROUP BY 1")
-add("stream_mbr_state", _boxes, "SELECT user_id, min(value) AS lo, max(value) AS hi, count(*) AS n FROM events GROUP BY 1")
-add("stream_standing", _standing, "SELECT k::INT AS query_id, event_id FROM events JOIN range(0, 5) b(k) ON value BETWEEN 50e0 * k AND 50e0 * k + 20")
+add("stream_mbr_state", _boxes, f"SELECT y_lo::BIGINT AS user_id, min(x_lo) AS lo, max(x_hi) AS hi, count(*) AS n FROM ({LAYOUTS['event2d'].sql}) GROUP BY 1")
+add("stream_standing", _standing, f"SELECT query_id::INT AS query_id, obj_id FROM ({LAYOUTS['event2d'].sql}) o JOIN {box_values(STANDING, ('x', 'y'))} ON o.x_lo <= q.x_hi AND o.x_hi >= q.x_lo AND o.y_lo <= q.y_hi AND o.y_hi >= q.y_lo")
 add("stream_dedup", _dedup, "SELECT event_id FROM events")
