@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import packing
@@ -29,6 +29,7 @@ class BoxIndex:
     pages: list[int]  # pages of each level, leaf level first
     leaves: DataFrame
     nodes: DataFrame
+    packed: int = 0  # leaf pages when the whole was last packed; the pages after them were appended
     _held: dict[str, np.ndarray] | None = field(default=None, repr=False)
 
     @property
@@ -66,13 +67,13 @@ class BoxIndex:
         self.leaves.write.mode("overwrite").parquet(f"{path}/leaves")
         self.nodes.write.mode("overwrite").partitionBy("page_lev").parquet(f"{path}/nodes")
         spark = self.leaves.sparkSession
-        meta = json.dumps({"dims": self.dims, "fan": self.fan, "n": self.n, "pages": self.pages})
+        meta = json.dumps({"dims": self.dims, "fan": self.fan, "n": self.n, "pages": self.pages, "packed": self.packed})
         spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> BoxIndex:
         meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
-        return BoxIndex(tuple(meta["dims"]), meta["fan"], meta["n"], meta["pages"], spark.read.parquet(f"{path}/leaves"), spark.read.parquet(f"{path}/nodes"))
+        return BoxIndex(tuple(meta["dims"]), meta["fan"], meta["n"], meta["pages"], spark.read.parquet(f"{path}/leaves"), spark.read.parquet(f"{path}/nodes"), meta.get("packed", meta["pages"][0]))
 
     def validate(self) -> DataFrame:
         """(violation, page_lev, page_id): no rows when the index is sound."""
@@ -91,49 +92,108 @@ class BoxIndex:
         twice = self.leaves.groupBy("obj_id").count().filter("count > 1").select(F.lit("object twice").alias("violation"), F.lit(0).alias("page_lev"), F.col("obj_id").alias("page_id"))
         return twice if wrong is None else wrong.union(twice)
 
-    def append(self, objects: DataFrame) -> BoxIndex:
-        """New objects as pages after the old ones; upper levels are built anew over both (cheap: 1/fan of the rows)."""
-        more = packing.pack_arrival(objects).withColumn("rank", F.col("rank") + self.pages[0] * self.fan)
-        old = self.leaves.select("obj_id", "box", "rank")
-        return build_ranked(old.unionByName(more), self.dims, self.fan)
+    def append(self, objects: DataFrame, rebuild: float = 1.0) -> BoxIndex:
+        """New objects (obj_id, box) as delta pages after the old ones; packed anew once the delta exceeds ``rebuild`` times the packed pages.
+
+        Old leaves are neither read nor written, and of the directory only nodes on the path to the
+        delta are made again.  When the tree gains a level, which takes fan times the pages, the
+        page ids of all change and the leaves are written once more.
+        """
+        old, fan, dims = self.pages[0], self.fan, self.dims
+        more = packing.pack_arrival(objects).withColumn("rank", F.col("rank") + old * fan).withColumn("pos", packing._div(F.col("rank"), fan))
+        more = written(more, "delta")
+        low = written(_summed(more, dims), "pages")
+        top = low.agg(F.max("pos"), F.sum("n_obj")).first()
+        if top[0] is None:
+            return self
+        if top[0] + 1 - self.packed > rebuild * self.packed:
+            return self._packed_anew(self.leaves.select("obj_id", "box").unionByName(more.select("obj_id", "box")), self.n + top[1])
+        pages = _sizes(top[0] + 1, fan)
+        levels, same = len(pages), len(pages) == self.levels
+        held = self.nodes.withColumn("sums", F.transform("extent", lambda e: e * F.col("n_obj"))).select("page_lev", *_NODE)
+        made, kept, first, fresh = None, None, old, low.select(*_NODE)
+        for level in range(levels):
+            if level:
+                # Nodes under the leftmost new parent that the delta doesn't touch: fewer than fan.
+                beside = held.filter((F.col("page_lev") == level - 1) & F.col("pos").between(first // fan * fan, first - 1)).select(*_NODE)
+                fresh, first = _parents(fresh.unionByName(beside), dims, fan), first // fan
+            rows = _placed(fresh, level, pages, fan)
+            made = rows if made is None else made.unionByName(rows)
+            if level < self.levels and first:
+                whole = (F.col("page_lev") == level) & (F.col("pos") < first)
+                rows = self.nodes.filter(whole).select(*rows.columns) if same else _placed(held.filter(whole), level, pages, fan)
+                kept = rows if kept is None else kept.unionByName(rows)
+        made = written(made, "nodes")
+        nodes = made if kept is None else made.unionByName(kept)
+        if same:
+            leaves = self.leaves.unionByName(_stored(more, pages, fan))
+        else:
+            leaves, nodes = _stored(self.leaves.drop("page_id").unionByName(more), pages, fan), written(nodes, "nodes")
+        return BoxIndex(dims, fan, self.n + top[1], pages, leaves, nodes, self.packed)
+
+    def _packed_anew(self, objects: DataFrame, n: int) -> BoxIndex:
+        return build_ranked(packing.pack_tiles(objects, self.dims, self.fan, n), self.dims, self.fan)
 
     def compact(self) -> BoxIndex:
-        objects = self.leaves.select("obj_id", "box")
-        return build_ranked(packing.pack_tiles(objects, self.dims, self.fan, self.n), self.dims, self.fan)
+        return self._packed_anew(self.leaves.select("obj_id", "box"), self.n)
+
+
+_NODE = ("pos", "box", "n_obj", "sums", "n_dir", "n_leaf")
+
+
+def _sizes(pages: int, fan: int) -> list[int]:
+    """Pages of each level."""
+    sizes = [pages]
+    while sizes[-1] > 1:
+        sizes.append(-(-sizes[-1] // fan))
+    return sizes
+
+
+def _summed(leaves: DataFrame, dims: Sequence[str]) -> DataFrame:
+    """A node for each leaf page."""
+    sums = F.array(*[F.sum(hi - lo) for lo, hi in sides(F.col("box"), dims)])
+    one = F.lit(1).cast("long")
+    return leaves.groupBy("pos").agg(mbr_agg(F.col("box"), dims).alias("box"), F.count("*").alias("n_obj"), sums.alias("sums")).select("pos", "box", "n_obj", "sums", one.alias("n_dir"), one.alias("n_leaf"))
+
+
+def _parents(below: DataFrame, dims: Sequence[str], fan: int) -> DataFrame:
+    return below.groupBy(packing._div(F.col("pos"), fan).alias("pos")).agg(
+        mbr_agg(F.col("box"), dims).alias("box"), F.sum("n_obj").alias("n_obj"), F.array(*[F.sum(F.col("sums")[k]) for k in range(len(dims))]).alias("sums"), (F.sum("n_dir") + 1).alias("n_dir"), F.sum("n_leaf").alias("n_leaf"))
+
+
+def _placed(level_nodes: DataFrame, level: int, pages: Sequence[int], fan: int) -> DataFrame:
+    """Page ids and leaf ranges by the depth-first numbering of a tree with so many pages."""
+    levels, first = len(pages), F.col("pos") * fan**level
+    last = F.least(F.lit(pages[0] - 1).cast("long"), first + (fan**level - 1))
+    return level_nodes.select(
+        F.lit(level).alias("page_lev"), "pos", preorder_id(level, F.col("pos"), fan, levels).cast("long").alias("page_id"), F.lit(level + 1).alias("lvl"), "box",
+        preorder_id(0, first, fan, levels).cast("long").alias("first_leaf"), preorder_id(0, last, fan, levels).cast("long").alias("last_leaf"), "n_obj", "n_dir", "n_leaf",
+        F.transform("sums", lambda s: s / F.col("n_obj")).alias("extent"))
+
+
+def _stored(leaves: DataFrame, pages: Sequence[int], fan: int) -> DataFrame:
+    """Leaves (obj_id, box, rank, pos) written by ranges of page ids."""
+    parts = int(leaves.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = leaves.select("obj_id", "box", "rank", "pos", preorder_id(0, F.col("pos"), fan, len(pages)).cast("long").alias("page_id"))
+    return written(rows.repartitionByRange(parts, "page_id").sortWithinPartitions("page_id", "rank"), "leaves")
 
 
 def build_ranked(ranked: DataFrame, dims: Sequence[str], fan: int) -> BoxIndex:
     """Pages of ``fan`` by rank, then parents of ``fan`` pages until one page is left."""
     if fan < 2:
         raise ValueError("a page must hold more than one entry")
-    spark = ranked.sparkSession
     leaves = ranked.withColumn("pos", packing._div(F.col("rank"), fan))
-    extents = lambda: F.array(*[F.sum(hi - lo) for lo, hi in sides(F.col("box"), dims)])
-    low = written(leaves.groupBy("pos").agg(mbr_agg(F.col("box"), dims).alias("box"), F.count("*").alias("n_obj"), extents().alias("sums"), F.max("rank").alias("last")), "pages")
-    top = low.agg(F.max("pos"), F.sum("n_obj")).first()
-    n, count = top[1] or 0, (top[0] + 1 if top[0] is not None else 0)
-    pages = [count]
-    while pages[-1] > 1:
-        pages.append(-(-pages[-1] // fan))
-    levels = len(pages)
-    level_nodes = low.select("pos", "box", "n_obj", "sums", F.lit(1).cast("long").alias("n_dir"), F.lit(1).cast("long").alias("n_leaf"))
+    level_nodes = written(_summed(leaves, dims), "pages")
+    top = level_nodes.agg(F.max("pos"), F.sum("n_obj")).first()
+    n, pages = top[1] or 0, _sizes(top[0] + 1 if top[0] is not None else 0, fan)
     nodes = None
-    for level in range(levels):
+    for level in range(len(pages)):
         if level:
-            level_nodes = level_nodes.groupBy(packing._div(F.col("pos"), fan).alias("pos")).agg(
-                mbr_agg(F.col("box"), dims).alias("box"), F.sum("n_obj").alias("n_obj"), F.array(*[F.sum(F.col("sums")[k]) for k in range(len(dims))]).alias("sums"), (F.sum("n_dir") + 1).alias("n_dir"), F.sum("n_leaf").alias("n_leaf"))
+            level_nodes = _parents(level_nodes, dims, fan)
             level_nodes = written(level_nodes, "level") if pages[level - 1] > 10_000 else level_nodes
-        first = F.col("pos") * fan**level
-        last = F.least(F.lit(pages[0] - 1).cast("long"), first + (fan**level - 1))
-        rows = level_nodes.select(
-            F.lit(level).alias("page_lev"), "pos", preorder_id(level, F.col("pos"), fan, levels).cast("long").alias("page_id"), F.lit(level + 1).alias("lvl"), "box",
-            preorder_id(0, first, fan, levels).cast("long").alias("first_leaf"), preorder_id(0, last, fan, levels).cast("long").alias("last_leaf"), "n_obj", "n_dir", "n_leaf",
-            F.transform("sums", lambda s: s / F.col("n_obj")).alias("extent"))
+        rows = _placed(level_nodes, level, pages, fan)
         nodes = rows if nodes is None else nodes.unionByName(rows)
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    stored = leaves.select("obj_id", "box", "rank", "pos", preorder_id(0, F.col("pos"), fan, levels).cast("long").alias("page_id"))
-    stored = written(stored.repartitionByRange(parts, "page_id").sortWithinPartitions("page_id", "rank"), "leaves")
-    return BoxIndex(tuple(dims), fan, n, pages, stored, written(nodes, "nodes"))
+    return BoxIndex(tuple(dims), fan, n, pages, _stored(leaves, pages, fan), written(nodes, "nodes"), pages[0])
 
 
 _BUILT: dict[tuple, BoxIndex] = {}
@@ -173,3 +233,19 @@ def from_entries(entries: DataFrame, dims: Sequence[str]) -> DataFrame:
         nodes = rows if nodes is None else nodes.unionByName(rows)
         below = level_nodes
     return nodes
+
+
+def imported(entries: DataFrame, dims: Sequence[str]) -> BoxIndex:
+    """A hand-made index table (page_lev, page_id, son_id, box) as an index that can be queried.
+
+    Leaf pages stay as they are, in the order of their ids, which such tables give depth-first; the
+    levels above are made anew with the greatest fan found, so that subtrees are regular ranges of
+    leaves.  The table that ``entries`` gives comes back page by page.
+    """
+    fan = entries.groupBy("page_lev", "page_id").count().agg(F.max("count")).first()[0] or 0
+    low = entries.filter(F.col("page_lev") == 0).select("page_id", F.col("son_id").alias("obj_id"), "box")
+    numbered = packing.global_order(low.select("page_id").distinct(), ["page_id"], "page")
+    inside = F.row_number().over(Window.partitionBy("page_id").orderBy("obj_id")) - 1  # a page has at most fan rows
+    fan = max(2, fan)
+    ranked = low.withColumn("at", inside).join(numbered, "page_id").select("obj_id", "box", (F.col("page") * fan + F.col("at")).alias("rank"))
+    return build_ranked(ranked, dims, fan)
