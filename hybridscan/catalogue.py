@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import collide, costs, experiment, geometry, metric, oracles, surface
-from .boxindex import index_for
+from .boxindex import imported, index_for
 from .costs import CostParams
 from .estimators import ExtentShare, GridHistogram, MarginalHistogram, MeasuredShare, SampleShare, VolumeShare, meets
 from .geometry import Box, concentric, lattice
@@ -124,6 +124,9 @@ def _appended(spark, sf):
 
 add("index_append_hits", _appended, oracles.hits("cust2d", query_box("cust2d")) + f" UNION ALL SELECT obj_id + 10000000 AS obj_id FROM ({oracles.hits('cust2d', query_box('cust2d'))}) WHERE obj_id % 10 = 0")
 
+# An exported table comes back as an index and is queried.
+add("index_imported_hits", lambda s, d: collide.hybrid(imported(index_for(s, d, "cust2d").entries(), LAYOUTS["cust2d"].dims), query_box("cust2d")), oracles.hits("cust2d", query_box("cust2d")))
+
 # 2.3 Cost model.
 
 

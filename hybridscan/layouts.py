@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .geometry import make
@@ -51,10 +51,10 @@ def _seconds():
     return F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ '2024-01-01 00:00:00', ts)") / F.lit(1e6)
 
 
-def event_boxes(events: DataFrame) -> DataFrame:
-    """Seconds from an event to its end, by its user; of a table or of a stream."""
+def event_boxes(events: DataFrame, *keep: Column | str) -> DataFrame:
+    """Seconds from an event to its end, by its user; of a table or of a stream, with the columns to keep beside."""
     t, user = _seconds(), F.col("user_id")
-    return events.select(F.col("event_id").alias("obj_id"), make(("x", "y"), [(t, t + F.col("value") * 60.0), (user, user)]).alias("box"))
+    return events.select(F.col("event_id").alias("obj_id"), make(("x", "y"), [(t, t + F.col("value") * 60.0), (user, user)]).alias("box"), *keep)
 
 
 def _event2d(spark, sf):

@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..geometry import lattice
 from ..layouts import LAYOUTS, event_boxes, table
+from ..session import ship
 from ..storage import new_path
 from .joins import box_rows, box_values, theta_join
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+IDLE_HOURS = 12
 STANDING = lattice(LAYOUTS["event2d"].domain, 0.4)
 
 
@@ -65,6 +68,33 @@ def _boxes(spark, sf):
     return drained(_event_boxes(spark, sf).groupBy(F.col("box.y_lo").cast("long").alias("user_id")).agg(F.min(lo).alias("lo"), F.max(hi).alias("hi"), F.count("*").alias("n")), "complete")
 
 
+def _idle_boxes(spark, sf):
+    """The same box, told by a timer once the watermark has passed a user's last event by ``IDLE_HOURS``; the user's state goes with it.
+
+    Users still active at the end aren't told.  One row of state a user, no group is ever gathered:
+    rows arrive in Arrow batches and only their least, greatest and count are kept.
+    """
+    ship(spark)
+    idle = IDLE_HOURS * 3_600_000
+
+    def told(key, frames, state):
+        if state.hasTimedOut:
+            lo, hi, n, _ = state.get
+            state.remove()
+            yield pd.DataFrame({"user_id": [key[0]], "lo": [lo], "hi": [hi], "n": [n]})
+            return
+        lo, hi, n, last = state.get if state.exists else (float("inf"), float("-inf"), 0, 0)
+        for rows in frames:
+            lo, hi, n, last = min(lo, float(rows["lo"].min())), max(hi, float(rows["hi"].max())), n + len(rows), max(last, int(rows["ms"].max()))
+        state.update((lo, hi, n, last))
+        state.setTimeoutTimestamp(max(last + idle, state.getCurrentWatermarkMs() + 1))
+
+    arrived = event_boxes(replay(spark, sf).select("event_id", "user_id", "value", "ts"), F.col("user_id").cast("long").alias("user_id"), F.col("ts").cast("timestamp").alias("at"))
+    rows = arrived.select("user_id", "at", F.unix_millis("at").alias("ms"), F.col("box.x_lo").alias("lo"), F.col("box.x_hi").alias("hi")).withWatermark("at", "1 hour")
+    out, kept = "user_id long, lo double, hi double, n long", "lo double, hi double, n long, last long"
+    return drained(rows.groupBy("user_id").applyInPandasWithState(told, out, kept, "append", "EventTimeTimeout"))
+
+
 def _standing(spark, sf):
     """Standing query boxes over the boxes of arriving events: a fixed, small static side, no state."""
     layout = LAYOUTS["event2d"]
@@ -114,5 +144,7 @@ add("stream_join", _join, "SELECT v.event_id AS view_id, p.event_id FROM events
 add("stream_tumbling", _tumbling, "SELECT date_trunc('hour', ts) AS start, count(*) AS n FROM events GROUP BY 1")
 add("stream_sliding", _sliding, "SELECT start, count(*) AS n FROM (SELECT unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS start FROM events) GROUP BY 1")
 add("stream_mbr_state", _boxes, f"SELECT y_lo::BIGINT AS user_id, min(x_lo) AS lo, max(x_hi) AS hi, count(*) AS n FROM ({LAYOUTS['event2d'].sql}) GROUP BY 1")
+add("stream_mbr_timer", _idle_boxes, f"""SELECT b.y_lo::BIGINT AS user_id, min(b.x_lo) AS lo, max(b.x_hi) AS hi, count(*) AS n FROM ({LAYOUTS['event2d'].sql}) b JOIN events e ON e.event_id = b.obj_id
+GROUP BY 1 HAVING max(e.ts) + INTERVAL {IDLE_HOURS} HOUR < (SELECT max(ts) FROM events) - INTERVAL 1 HOUR""")
 add("stream_standing", _standing, f"SELECT query_id::INT AS query_id, obj_id FROM ({LAYOUTS['event2d'].sql}) o JOIN {box_values(STANDING, ('x', 'y'))} ON o.x_lo <= q.x_hi AND o.x_hi >= q.x_lo AND o.y_lo <= q.y_hi AND o.y_hi >= q.y_lo")
 add("stream_dedup", _dedup, "SELECT event_id FROM events")

@@ -84,4 +84,4 @@ class PlanSpans:
     def eval(self, path: str, bounds: str):
         index, _, _ = opened(path)
         for a, b in planned(index, bounds).span_ranges():
-            yield a, b, min(index.n, (b + 1) * index.fan) - a * index.fan
+            yield a, b, int(index.held()["n_obj"][a : b + 1].sum())  # leaf pages come first, by position
