@@ -4,9 +4,10 @@ import pytest
 from conftest import SF
 from pyspark.sql import functions as F
 
-from hybridscan import boxindex, collide, frontiers, geometry, packing
+from hybridscan import boxindex, collide, frontiers, geometry, packing, surface
 from hybridscan.boxindex import index_for
 from hybridscan.catalogue import QUERIES
+from hybridscan.layouts import LAYOUTS
 
 
 def pairs(frame):
@@ -45,3 +46,14 @@ def test_empty_index_and_empty_batch(spark):
     assert pairs(collide.hybrid_batch(full, boxes.filter(F.lit(False)))) == []
     index = boxindex.build_ranked(packing.pack_arrival(full.leaves.filter(F.lit(False)).select("obj_id", "box")), ("x", "y", "z"), 4)
     assert pairs(collide.hybrid_batch(index, boxes)) == []
+
+
+def test_stream_keeps_cells_not_pairs(spark, monkeypatch):
+    """stream_hits: what the micro-batches write is a small part of the pairs, and the pairs are all there."""
+    paths, make = [], surface.new_path
+    monkeypatch.setattr(surface, "new_path", lambda *a: paths.append(make(*a)) or paths[-1])
+    got = pairs(QUERIES["stream_hits"](spark, SF))
+    stored = [p for p in paths if "stream-hits" in p]
+    boxes = LAYOUTS["ordervox3d"].objects(spark, SF).filter("obj_id % 50 = 0").select(F.col("obj_id").alias("query_id"), "box")
+    assert got == brute(boxes, index_for(spark, SF, "line3d"))
+    assert spark.read.parquet(*stored).count() * 20 < len(got)
