@@ -3,6 +3,7 @@
 import collections
 import math
 
+import numpy as np
 import pytest
 from conftest import SF
 
@@ -43,3 +44,17 @@ def test_scores_by_every_words_own_pairs(spark, classes):
         base = sum(math.log10((uni[w] + 1) / kinds) for w in chain[1:])
         assert (r.score, r.base_score) == (pytest.approx(want, rel=1e-9), pytest.approx(base, rel=1e-9))
         assert (r.n_tokens, r.n_known, r.train_tokens) == (len(chain) - 1, sum(uni[w] > 0 for w in chain[1:]), tokens)
+
+
+def test_packed_numbers_come_back_and_are_small():
+    """What is shuffled and stored of the documents' shares: sorted numbers by their differences, counts by few bytes."""
+    rng = np.random.default_rng(5)
+    for numbers in ([], [0], [255, 256], [2**40, 0, 7], rng.integers(0, 70_000, 999)):
+        numbers = np.array(numbers, np.int64)
+        assert katz._from_thin(katz._thin(numbers)).tolist() == numbers.tolist()
+        assert np.cumsum(katz._from_thin(katz._thin(katz._rising(np.sort(numbers))))).tolist() == sorted(numbers.tolist())
+    values = np.array([0.0, -0.0, 1e-300, -3.5, 1e9])
+    assert katz._from_floats(katz._floats(values)).tobytes() == values.tobytes()
+    assert len(katz._from_floats(katz._floats(values[:0]))) == 0
+    docs = np.flatnonzero(rng.random(20_000) < 0.6)
+    assert len(katz._thin(katz._rising(docs))) * 8 < docs.astype("<u4").nbytes
