@@ -57,3 +57,30 @@ def test_stream_keeps_cells_not_pairs(spark, monkeypatch):
     boxes = LAYOUTS["ordervox3d"].objects(spark, SF).filter("obj_id % 50 = 0").select(F.col("obj_id").alias("query_id"), "box")
     assert got == brute(boxes, index_for(spark, SF, "line3d"))
     assert spark.read.parquet(*stored).count() * 20 < len(got)
+
+
+def cells_in_turn(frame, index):
+    """The cells of the pairs in the order in which each task gives them."""
+    cell = {r.obj_id: r.at for r in index.leaves.select("obj_id", packing._div(F.col("pos"), index.fan ** frontiers.cell_level(index)).alias("at")).collect()}
+    tasks = {}
+    for r in frame.withColumn("task", F.spark_partition_id()).collect():
+        tasks.setdefault(r.task, []).append(cell[r.obj_id])
+    return list(tasks.values())
+
+
+def test_batch_pairs_come_cell_by_cell(spark, monkeypatch):
+    """batch_hits: neighbouring pairs repeat each other's rows, which keeps files of them small."""
+    monkeypatch.setattr(frontiers, "CELL", 256)
+    tasks = cells_in_turn(QUERIES["batch_hits"](spark, SF), index_for(spark, SF, "line3d"))
+    assert max(len(set(t)) for t in tasks) > 1
+    assert all(t == sorted(t) for t in tasks)
+
+
+def test_ranks_store_no_key_twice(spark, monkeypatch):
+    """The tables that an index is made of: a key that is a column is there once, one that is made once beside them."""
+    kept, write = [], packing.written
+    monkeypatch.setattr(packing, "written", lambda *a: kept.append(write(*a)) or kept[-1])
+    rows = spark.range(50).selectExpr("id % 7 as a", "id as b")
+    got = packing.global_order(rows, ["a", -F.col("b"), "b"])
+    assert kept[0].columns == ["a", "b", "__k1", "__pid"] and got.columns == ["a", "b", "rank"]
+    assert [tuple(r)[:2] for r in got.orderBy("rank").collect()] == sorted(((k % 7, k) for k in range(50)), key=lambda x: (x[0], -x[1]))
