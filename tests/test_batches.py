@@ -76,6 +76,19 @@ def test_batch_pairs_come_cell_by_cell(spark, monkeypatch):
     assert all(t == sorted(t) for t in tasks)
 
 
+def test_stream_stores_its_cells_once(spark, monkeypatch):
+    """stream_hits: a micro-batch writes its cells, and no lowest frontier beside them; its pairs come cell by cell too."""
+    monkeypatch.setattr(frontiers, "CELL", 256)
+    kept, write = [], frontiers.written
+    monkeypatch.setattr(frontiers, "written", lambda *a: kept.append(write(*a)) or kept[-1])
+    index = index_for(spark, SF, "line3d")
+    found = QUERIES["stream_hits"](spark, SF)
+    assert min(f.agg(F.min("page_lev")).first()[0] for f in kept if not f.isEmpty()) == frontiers.cell_level(index) + 1
+    tasks = cells_in_turn(found, index)
+    assert max(len(set(t)) for t in tasks) > 1 and all(t == sorted(t) for t in tasks)
+    assert pairs(found) == pairs(QUERIES["batch_hits"](spark, SF))
+
+
 def test_ranks_store_no_key_twice(spark, monkeypatch):
     """The tables that an index is made of: a key that is a column is there once, one that is made once beside them."""
     kept, write = [], packing.written
